@@ -1,0 +1,158 @@
+"""Secret scans with DataFrame functions only.
+
+Patterned secrets (assignments, access keys, long hexadecimal runs) are found by regular expression. Candidate strings are
+then judged by Shannon entropy in a sliding window, per character class: the sum of c*log2(c) over the window's counts is
+changed by the character that leaves and the one that comes. An allow-list suppresses what only looks random.
+
+Positions come from cutting the text at the matches: the pieces between them and the matches themselves, in turn, make up the
+whole text, so their lengths add up to the starts. Cheap tests keep texts without a trace of a pattern away from that.
+"""
+
+from __future__ import annotations
+
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from linkrisk.llm.common import text_of
+
+#: The patterns, the group that counts for the least length (0: the match), and that length.
+PATTERNS = {
+    "assign": (r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 8),
+    "access": (r"AKIA[A-Z0-9]+", 0, 16),
+    "hex": (r"[0-9a-f]{32,}", 0, 32),
+}
+KEYWORDS = ["password", "passwd", "secret", "token", "apikey", "api_key"]
+#: Candidates for the entropy test, the window, and the least bits a character by class.
+CANDIDATE, WINDOW = r"[A-Za-z0-9+/_=-]{20,}", 20
+CLASSES = {"entropy_hex": (r"^[0-9A-Fa-f]+$", 3.0), "entropy_base64": (r"", 3.8)}
+#: Never secrets by entropy alone: no digit, no capital or no small letter (words, slugs, numbers), dates and UUIDs, paths and
+#: compound words, well-known examples.
+ALLOWED = [
+    r"^[^0-9]*$", r"^[^a-z]*$", r"^[^A-Z]*$",
+    r"^[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}$",
+    r"^[0-9]{4}-[0-9]{2}-[0-9]{2}",
+    r"^([A-Za-z]+|[0-9]+)([/_=+-]+([A-Za-z]+|[0-9]+))*[/_=+-]*$",
+    r"(?i)example|placeholder|xxxx|0123456789|abcdefgh",
+]
+KINDS = [*PATTERNS, *CLASSES]
+_SPAN = "array<struct<start:int,rank:int,kind:string,end:int,value:string>>"
+
+
+def located(text: Column, pattern: str) -> Column:
+    """array<struct<start, end, value>> of the leftmost non-overlapping matches, in code points, end exclusive."""
+    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    gaps = F.transform(F.split(text, pattern, -1), F.length)
+    pairs = F.zip_with(gaps, found, lambda g, m: F.struct(g.alias("gap"), m.alias("value")))
+    none = F.array().cast("array<struct<start:int,end:int,value:string>>")
+    begin = F.struct(F.lit(0).alias("at"), none.alias("out"))
+
+    def add(acc: Column, p: Column) -> Column:
+        start = acc["at"] + p["gap"]
+        end = start + F.length(p["value"])
+        return F.when(p["value"].isNull(), acc).otherwise(F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), p["value"].alias("value")))).alias("out")))
+
+    return F.aggregate(pairs, begin, add, lambda acc: acc["out"])
+
+
+def _kept(text: Column, kind: str) -> Column:
+    pattern, group, least = PATTERNS[kind]
+    spans = located(text, pattern)
+    return F.filter(spans, lambda s: F.length(F.regexp_extract(s["value"], pattern, group)) >= least)
+
+
+def _named(spans: Column, kind: str) -> Column:
+    return F.transform(spans, lambda s: F.struct(s["start"].alias("start"), F.lit(KINDS.index(kind)).alias("rank"), F.lit(kind).alias("kind"), s["end"].alias("end"), s["value"].alias("value")))
+
+
+def base_spans(text: Column) -> Column:
+    """Patterned secrets, by start and then by kind as listed."""
+    low = F.lower(text)
+    traces = {"assign": reduce(lambda a, b: a | b, [F.contains(low, F.lit(k)) for k in KEYWORDS]), "access": F.contains(text, F.lit("AKIA")), "hex": text.rlike(PATTERNS["hex"][0])}
+    none = F.array().cast(_SPAN)
+    return F.array_sort(F.concat(*[F.when(traces[k], _named(_kept(text, k), k)).otherwise(none) for k in PATTERNS]))
+
+
+def _weight(k: Column) -> Column:
+    return F.when(k > 1, k * F.log2(k)).otherwise(F.lit(0.0))
+
+
+def window_entropy(value: Column) -> Column:
+    """The highest entropy, in bits a character, of any window; a shorter string is one window."""
+    chars = F.split(value, "")
+    n = F.size(chars)
+    width = F.least(F.lit(WINDOW), n)
+    first = F.slice(chars, F.lit(1), width)
+    start = F.aggregate(F.array_distinct(first), F.lit(0.0), lambda s, c: s + _weight(F.size(F.filter(first, lambda x: x == c))))
+
+    def step(acc: Column, i: Column) -> Column:  # the window before ends at i - 1
+        window = F.slice(chars, i - width, width)
+        out, new = F.element_at(chars, i - width), F.element_at(chars, i)
+        a = F.size(F.filter(window, lambda x: x == out))
+        b = F.size(F.filter(window, lambda x: x == new)) - F.when(out == new, 1).otherwise(0)
+        s = acc["s"] - _weight(a) + _weight(a - 1) - _weight(b) + _weight(b + 1)
+        return F.struct(s.alias("s"), F.least(acc["least"], s).alias("least"))
+
+    later = F.when(n > width, F.sequence(width + 1, n)).otherwise(F.array().cast("array<int>"))
+    least = F.aggregate(later, F.struct(start.alias("s"), start.alias("least")), step, lambda acc: acc["least"])
+    return F.log2(width) - least / width
+
+
+def entropy_spans(text: Column) -> Column:
+    """Candidates over the least entropy of their class that no entry of the allow-list covers."""
+
+    def random_looking(s: Column) -> Column:
+        hexadecimal = s["value"].rlike(CLASSES["entropy_hex"][0])
+        allowed = reduce(lambda a, b: a | b, [s["value"].rlike(p) for p in ALLOWED])
+        floor = F.when(hexadecimal, CLASSES["entropy_hex"][1]).otherwise(CLASSES["entropy_base64"][1])
+        return ~allowed & (window_entropy(s["value"]) >= floor)
+
+    none = F.array().cast(_SPAN)
+    found = F.filter(located(text, CANDIDATE), random_looking)
+
+    def named(s: Column) -> Column:
+        kind = F.when(s["value"].rlike(CLASSES["entropy_hex"][0]), F.lit("entropy_hex")).otherwise(F.lit("entropy_base64"))
+        rank = F.when(kind == "entropy_hex", KINDS.index("entropy_hex")).otherwise(KINDS.index("entropy_base64"))
+        return F.struct(s["start"].alias("start"), rank.alias("rank"), kind.alias("kind"), s["end"].alias("end"), s["value"].alias("value"))
+
+    return F.when(text.rlike(CANDIDATE), F.transform(found, named)).otherwise(none)
+
+
+def all_spans(base: Column, entropy: Column) -> Column:
+    """Base spans and those found by entropy that touch none of them, by start and kind."""
+    fresh = F.filter(entropy, lambda e: ~F.exists(base, lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"])))
+    return F.array_sort(F.concat(base, fresh))
+
+
+def find_secrets(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, base, spans): the spans of every whole text (null counts as empty); other columns are not read.
+    Repeated rows are scanned as often as they occur, an empty table gives no rows."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text"))
+    return rows.withColumn("base", base_spans(F.col("text"))).withColumn("spans", all_spans(F.col("base"), entropy_spans(F.col("text"))))
+
+
+def _written(spans: Column) -> Column:
+    return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
+
+
+def span_digests(docs: DataFrame) -> DataFrame:
+    """(doc_id, n_assign, n_access, n_hex, base_sha256, spans)."""
+    found = find_secrets(docs)
+
+    def count(kind: str) -> Column:
+        return F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+
+    return found.select("doc_id", *map(count, PATTERNS), F.sha2(_written(F.col("base")), 256).alias("base_sha256"), _written(F.col("spans")).alias("spans"))
+
+
+def redacted(text: Column, spans: Column, mark: str = "[SECRET]") -> Column:
+    """The text with every span, or run of overlapping spans, replaced by a mark."""
+
+    def step(acc: Column, s: Column) -> Column:
+        fresh = s["start"] >= acc["at"]
+        piece = F.concat(text.substr(acc["at"] + 1, s["start"] - acc["at"]), F.lit(mark))
+        return F.struct(F.when(fresh, F.concat(acc["out"], piece)).otherwise(acc["out"]).alias("out"), F.greatest(acc["at"], s["end"]).alias("at"))
+
+    done = F.aggregate(spans, F.struct(F.lit("").alias("out"), F.lit(0).alias("at")), step, lambda acc: F.concat(acc["out"], text.substr(acc["at"] + 1, F.length(text))))
+    return F.when(F.size(spans) > 0, done).otherwise(text)
