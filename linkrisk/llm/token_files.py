@@ -26,7 +26,7 @@ from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder, texts
 
 MAGIC = b"LRG1"
 #: Ids per block (a longer document is a block of its own); rounds, pairs a round and least count of a pair.
-BLOCK_IDS, ROUNDS, PAIRS, LEAST = 1 << 20, 8, 384, 24
+BLOCK_IDS, ROUNDS, PAIRS, LEAST = 1 << 20, 4, 1000, 24
 _BITS = 18
 _SPREAD = np.uint64(0x9E3779B97F4A7C15)
 _HALF = np.uint64(32)

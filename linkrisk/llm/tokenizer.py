@@ -18,8 +18,8 @@ import numpy as np
 from linkrisk.llm.common import worker_memo
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
-#: Chunks kept per worker and their longest length: at most about 200 MB.
-MEMO_ENTRIES, MEMO_CHARS = 600_000, 40
+#: Chunks and pre-tokens kept per worker and their longest length: at most about 300 MB.
+MEMO_ENTRIES, PIECE_ENTRIES, MEMO_CHARS = 800_000, 700_000, 40
 #: What the word tokenizer's file names as its steps.
 _STEPS = ["NFC", "Replace", "Lowercase"]
 _PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -110,14 +110,17 @@ class TextEncoder:
         self.tok = open_tokenizer(name)
         self.model = self.tok.model
         self.by_chunk = drops_space(name)
+        self.pieces = ChunkMemo(self._piece, PIECE_ENTRIES)
         self.memo = ChunkMemo(self._chunk)
 
+    def _piece(self, piece: str) -> bytes:
+        return packed([t.id for t in self.model.tokenize(piece)])
+
     def _chunk(self, chunk: str) -> bytes:
         pieces = common_pieces(chunk) if len(chunk) <= MEMO_CHARS else None
         if pieces is None:
             return np.array(self.tok.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
-        tokenize = self.model.tokenize
-        return packed([t.id for piece in pieces for t in tokenize(piece)])
+        return self.pieces[pieces[0]] if len(pieces) == 1 else b"".join([self.pieces[p] for p in pieces])
 
     def __call__(self, text: str | None) -> bytes:
         if not text:
