@@ -19,9 +19,12 @@ def connected_components(edges: DataFrame) -> DataFrame:
     while live.limit(1).count():
         both = live.select(F.col("a").alias("node"), F.col("b").alias("other")).union(live.select(F.col("b").alias("node"), F.col("a").alias("other")))
         hook = cut(both.groupBy("node").agg(F.min("other").alias("other")).select("node", F.least("node", "other").alias("to")), "hooks")
-        for _ in range(2):  # flatten
+        deep = True
+        while deep:  # until every node points to a root; the path halves each time
             up = hook.select(F.col("node").alias("to"), F.col("to").alias("up"))
-            hook = cut(hook.join(up, "to").select("node", F.col("up").alias("to")), "hooks")
+            jumped = cut(hook.join(up, "to").select("node", F.col("up").alias("to"), (F.col("up") != F.col("to")).alias("moved")), "hooks")
+            deep = bool(jumped.where("moved").limit(1).count())
+            hook = jumped.select("node", "to")
         steps.append(hook)
         for end in ("a", "b"):
             live = cut(live.join(hook.withColumnRenamed("node", end), end).drop(end).withColumnRenamed("to", end), "edges")

@@ -61,7 +61,7 @@ class CoverTree:
                 continue
             while scale / 2 >= radius[node] and scale > 1e-6:
                 scale /= 2
-            rows = self.order[lo:hi]
+            rows = self.order[lo:hi].copy()
             centres, near, gap = spread_out(x[rows], FAN, scale / 2)
             if len(centres) < 2:
                 continue
