@@ -1,10 +1,9 @@
 """Exact Jaccard join of documents on sets of word n-grams, up to connected components.
 
 1. Every document's set becomes sorted 64-bit hashes; equal sets are one from here on.
-2. Sets are banded by size. Two sets that link differ in few elements, so if the hashes are dealt over one part more than that,
-   they agree in some part: the part's digest is a signature. Sets are dealt for the band in which they may be the smaller
-   one and for the band below. Sets with a signature in common are tied to the least of them (first within a batch, then
-   everywhere), which makes clusters that no link leaves.
+2. Sets are banded by size. Two sets that link differ in few elements, so where the hashes are dealt over many parts they agree
+   in some parts wholly: a part's digest is a signature. Sets with a signature in common are tied to the least of them
+   (first within a batch, then everywhere), which makes clusters that no link leaves.
 3. A cluster is a tile: its texts meet in one task, where hashed bitmap signatures bound each overlap from above by bit
    counts, and what passes is decided by intersecting the sorted arrays. Pairs that are connected already are skipped. A
    large cluster is dealt over several tiles that each hold its leader; sets that its leader does not reach are then held
@@ -30,6 +29,8 @@ from linkrisk.llm.tokenizer import texts
 
 #: Sets in a tile.
 TILE = 384
+#: Parts, over all rounds, in which a set is dealt at least.
+ROUND_PARTS = 112
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -90,16 +91,15 @@ class Threshold:
     num: int
     den: int
 
-    def edges(self, largest: int) -> list[int]:
-        """Least sizes of the bands: partners lie in one band or in neighbouring ones."""
-        out = [1]
-        while out[-1] <= largest:
-            out.append(out[-1] * self.den // self.num + 1)
-        return out
+    def classes(self, size: int) -> list[int]:
+        """Size classes k, with 2^k parts a round, in which a set of this size is dealt: its own, and the next one if a larger
+        partner may have that. A part then holds about 0.75 / (1 - t) to 1.5 / (1 - t) elements."""
+        mean = 0.75 * self.den / (self.den - self.num)
 
-    def parts(self, edge_above: int) -> int:
-        """One more than the elements in which two linked sets can differ, the smaller one below the edge."""
-        return (edge_above - 1) * (self.den - self.num) // self.num + 1
+        def own(n: float) -> int:
+            return max(1, int(np.floor(np.log2(max(n / mean, 1)))))
+
+        return sorted({own(size), own(size * self.den // self.num)})
 
     def overlap(self, a: np.ndarray | int, b: np.ndarray | int) -> np.ndarray | int:
         """The least intersection with which sets of these sizes link."""
@@ -110,19 +110,21 @@ def set_id(hashes: np.ndarray) -> int:
     return xxhash.xxh3_64_intdigest(hashes.tobytes()) - (1 << 63)
 
 
-def signatures(hashes: np.ndarray, t: Threshold, edges: list[int]) -> np.ndarray:
-    """Digests of the parts of a set, for its own band and the one below."""
-    band = int(np.searchsorted(edges, len(hashes), side="right")) - 1
+def signatures(hashes: np.ndarray, t: Threshold) -> np.ndarray:
+    """Digests of the parts of a set over enough rounds of dealing. Parts of very few elements say too little and are left
+    out; of a pair at the threshold more than twenty parts are expected to agree, so none does with odds below 1e-9."""
+    n = len(hashes)
+    least = min(4, -(-n // 3))
     out = []
-    for b in (band, band - 1):
-        if b >= 0:
-            m = t.parts(edges[b + 1])
-            part = (_mix(hashes + _U(b * 2654435761 + 1)) % _U(m)).astype(np.int64)
-            sums = np.zeros(m, np.uint64)
+    for k in t.classes(n):
+        for r in range(-(-ROUND_PARTS // (1 << k))):
+            h = _mix(hashes + _U((k * 64 + r + 1) * 0x632BE59BD9B4E019 & 0xFFFFFFFFFFFFFFFF))
+            part = (h >> _U(64 - k)).astype(np.int64)
             order = np.argsort(part, kind="stable")
-            first = np.flatnonzero(np.diff(part[order], prepend=-1))
-            sums[part[order][first]] = np.add.reduceat(_mix(hashes * _U(_BASE) + _U(b))[order], first)
-            out.append(_mix(sums + np.arange(m, dtype=np.uint64) * _U(_BASE) + _U(b + 1)))
+            part, first = part[order], np.flatnonzero(np.diff(part[order], prepend=-1))
+            full = np.diff(first, append=n) >= least
+            sums = np.add.reduceat(_mix(h)[order], first)
+            out.append(_mix(sums[full] + part[first[full]].astype(np.uint64) * _U(_BASE) + _U(k * 64 + r)))
     return np.concatenate(out)
 
 
@@ -148,10 +150,8 @@ def _stars(keys: np.ndarray, sets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return keys[first], sets[first], np.unique(ties, axis=0) if len(ties) else ties
 
 
-def ties(docs: DataFrame, n: int, t: Threshold, largest: int, buckets: int) -> DataFrame:
+def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
     """(a, b): sets that share a signature, tied to the least one; each set has at most one tie for a signature."""
-    bands = t.edges(largest)
-
     def tie_batch(out: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(out), -1, np.int32)), pa.array(out[:, 0]), pa.array(out[:, 1]), pa.nulls(len(out), pa.binary())], ["bucket", "a", "b", "entries"])
 
@@ -164,7 +164,7 @@ def ties(docs: DataFrame, n: int, t: Threshold, largest: int, buckets: int) -> D
                 if not len(h) or (own := set_id(h)) in seen:
                     continue
                 seen.add(own)
-                keys.append(signatures(h, t, bands))
+                keys.append(signatures(h, t))
                 sets.append(np.full(len(keys[-1]), own, np.int64))
             if not keys:
                 continue
@@ -315,10 +315,9 @@ def _decide(rows: DataFrame, n: int, t: Threshold) -> DataFrame:
 def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFrame:
     """(set_id, root) of the sets that may link with another; sets with one root are connected."""
     spark = docs.sparkSession
-    largest = sets.agg(F.max("n_shingles")).first()[0] or 0
     total = sets.agg(F.sum("n_shingles")).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // 4_000_000))
-    tied = cut(ties(docs, n, t, largest, buckets), "ties")
+    tied = cut(ties(docs, n, t, buckets), "ties")
     clusters = cut(connected_components(tied).select(F.col("node").alias("set_id"), F.col("component").alias("cluster")), "clusters")
     sizes = cut(clusters.groupBy("cluster").agg(F.count("*").alias("size")), "cluster-sizes")
     members = clusters.join(sizes, "cluster").join(sets.select("set_id", "rep"), "set_id").withColumn("tiles", F.ceil(F.col("size") / TILE))
