@@ -22,7 +22,9 @@ from linkrisk.llm.common import cut
 from linkrisk.llm.components import connected_components
 
 #: Vectors sampled for the top, top nodes, vectors in a block (least, most) and in a leaf, children of a node.
-SAMPLE, TOP, BLOCK_RANGE, LEAF, FAN = 4096, 1024, (512, 8192), 48, 48
+SAMPLE, TOP, BLOCK_RANGE, LEAF, FAN = 4096, 1024, (512, 8192), 64, 32
+#: A small node is not split if that leaves radii above this share of its own; pairs of nodes looked at together.
+WORTH, SMALL, FRONT = 0.8, 1024, 1 << 15
 #: Slack of the bounds against rounding; pairs within it are always compared.
 SLACK = 1e-9
 
@@ -63,7 +65,7 @@ class CoverTree:
                 scale /= 2
             rows = self.order[lo:hi].copy()
             centres, near, gap = spread_out(x[rows], FAN, scale / 2)
-            if len(centres) < 2:
+            if len(centres) < 2 or (hi - lo <= SMALL and gap.max() > WORTH * radius[node]):
                 continue
             by = np.argsort(near, kind="stable")
             self.order[lo:hi] = rows[by]
@@ -119,9 +121,13 @@ class Links:
 
     def traverse(self) -> None:
         a, b = self.a, self.b
-        p, q = np.zeros(1, np.int64), np.zeros(1, np.int64)
+        stack = [(np.zeros(1, np.int64), np.zeros(1, np.int64))]
         leaf_pairs = []
-        while len(p):
+        while stack:
+            p, q = stack.pop()
+            if len(p) > FRONT:
+                stack.append((p[FRONT:], q[FRONT:]))
+                p, q = p[:FRONT], q[:FRONT]
             gap = np.sqrt(np.maximum(0, 2 - 2 * np.einsum("ij,ij->i", a.x[a.centre[p]], b.x[b.centre[q]])))
             both = a.radius[p] + b.radius[q]
             inside = gap + both <= self.reach - SLACK
@@ -136,13 +142,17 @@ class Links:
             down_b = ~done & ~down_a
             pa_, qa = _expanded(a, p[down_a], q[down_a])
             qb, pb = _expanded(b, q[down_b], p[down_b])
-            p, q = np.concatenate([pa_, pb]), np.concatenate([qa, qb])
+            if len(pa_) + len(pb):
+                stack.append((np.concatenate([pa_, pb]), np.concatenate([qa, qb])))
         pairs = np.concatenate(leaf_pairs)
         pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
         cuts = np.flatnonzero(np.diff(pairs[:, 0], prepend=-1, append=-1))
         for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
             cols = np.concatenate([b.order[slice(*b.span[n])] for n in pairs[lo:hi, 1]])
-            self.compare(a.order[slice(*a.span[pairs[lo, 0]])], cols)
+            rows = a.order[slice(*a.span[pairs[lo, 0]])]
+            step = max(1, 4_000_000 // len(cols))
+            for i in range(0, len(rows), step):
+                self.compare(rows[i : i + step], cols)
 
     def labelled(self) -> np.ndarray:
         """Ties of the same connections, at most one for each vector: (place in a, place in b)."""

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import cut, text_of
+from linkrisk.llm.common import cut, free_name, text_of
 from linkrisk.llm.components import connected_components
 from linkrisk.llm.tokenizer import texts
 
@@ -361,3 +361,13 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     by_set = cut(owned.join(least, "root").select("set_id", "component_id"), "set-components")
     linked = each.join(by_set, "set_id", "left")
     return linked.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+
+
+def one_of_each(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """The documents, all columns, without those that links connect to a document of a smaller doc_id. Of rows that repeat a
+    doc_id one stays; rows without doc_id all stay."""
+    groups = cut(jaccard_components(docs, n, num, den), "groups")
+    key = free_name(docs, "kept_id")
+    kept = groups.where("doc_id = component_id").select(F.col("doc_id").alias(key)).distinct()
+    known = docs.where(F.col("doc_id").isNotNull()).join(kept, F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id"])
+    return known.unionByName(docs.where(F.col("doc_id").isNull()))

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from linkrisk.llm import bpe_codec, cover_tree, lz_fingerprint, ngram_join, packing, secret_scan, token_counts, token_files, warc
+from linkrisk.llm import bpe_codec, cover_tree, lz_fingerprint, ngram_join, packing, quality, secret_scan, token_counts, token_files, warc
 from linkrisk.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -20,6 +20,11 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.with_suffix_sums(token_counts.length_histogram(table(spark, sf_dir, "documents")))
 
 
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score_quality(docs, quality.fit_quality(docs, table(spark, sf_dir, "labels")))
+
+
 def op4_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lz_fingerprint.compare_with_edits(table(spark, sf_dir, "documents"))
 

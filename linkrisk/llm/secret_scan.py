@@ -15,7 +15,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import text_of
+from linkrisk.llm.common import free_name, text_of
 
 #: The patterns, the group that counts for the least length (0: the match), and that length.
 PATTERNS = {
@@ -156,3 +156,14 @@ def redacted(text: Column, spans: Column, mark: str = "[SECRET]") -> Column:
 
     done = F.aggregate(spans, F.struct(F.lit("").alias("out"), F.lit(0).alias("at")), step, lambda acc: F.concat(acc["out"], text.substr(acc["at"] + 1, F.length(text))))
     return F.when(F.size(spans) > 0, done).otherwise(text)
+
+
+def redact_documents(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
+    """The documents, all columns in their order, with every span of their text replaced and n_chars (where there is such a
+    column) counted anew. A null text stays null."""
+    base, spans = free_name(docs, "base_spans"), free_name(docs, "all_spans")
+    found = docs.withColumn(base, base_spans(text_of())).withColumn(spans, all_spans(F.col(base), entropy_spans(text_of())))
+    changed = found.withColumn("text", redacted(F.col("text"), F.col(spans), mark))
+    if "n_chars" in docs.columns:
+        changed = changed.withColumn("n_chars", F.when(F.size(spans) > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    return changed.select(*docs.columns)
