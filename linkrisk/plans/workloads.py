@@ -77,7 +77,7 @@ for g in GRAPHS:
     on(g, "spamout_vs_pr", lambda w: analysis.spamout_vs_pr(w.features().where("snap = 0"), w.labelled(0)), f"select case when o_s_n > 0 then floor(log2(o_s_n) + 1e-9) else -1 end::bigint spam_out_bin, floor(log2(greatest(pr * n_nodes, 1e-9)) + 1e-6)::bigint pr_bin, growth >= {EPS[0]} emitter, count(*) n from feat join grown0 using (node) where snap = 0 group by all")
     on(g, "top_emitters", lambda w: analysis.top_emitters(w.labelled(0, 1)), "select node, growth, n_before, n_after from grown0 where growth >= 1 order by growth desc, node limit 20")
     on(g, "cumulative_share", lambda w: analysis.cumulative_share(w.growth(0)), f"select growth, n_nodes, {_r('sum(n_nodes) over (order by growth desc) / sum(n_nodes) over ()', 'share_nodes')}, {_r('sum(growth * n_nodes) over (order by growth desc) / sum(growth * n_nodes) over ()', 'share_links')} from (select growth, count(*) n_nodes from grown0 where growth > 0 group by growth)")
-    on(g, "random_selection", lambda w: metrics.random_selection(w.labelled(0, 1)), f"select {_r('p', 'prevalence')}, round(p, 6) + 0.0 as "precision", 0.5::double recall, {_r('2 * p * 0.5 / (p + 0.5)', 'f1')} from (select avg(case when growth >= 1 then 1.0::double else 0 end) p from grown0)")
+    on(g, "random_selection", lambda w: metrics.random_selection(w.labelled(0, 1)), f"select {_r('p', 'prevalence')}, round(p, 6) + 0.0 as \"precision\", 0.5::double recall, {_r('2 * p * 0.5 / (p + 0.5)', 'f1')} from (select avg(case when growth >= 1 then 1.0::double else 0 end) p from grown0)")
 
 on("trade", "growth_decomposition", lambda w: labels.decomposition(w.edges(), w.trust(), 0), """select coalesce(a.src, b.src) node,
   sum(case when a.src is null then b.bad else 0 end)::bigint new_links, sum(case when b.src is null then -a.bad else 0 end)::bigint vanished_links,
