@@ -9,7 +9,8 @@
    large cluster is dealt over several tiles that each hold its leader; sets that its leader does not reach are then held
    against all the cluster's tiles.
 
-No pair list is ever made, and no step depends on how often a set or signature occurs.
+No pair list is ever made, and no step depends on how often a set or signature occurs. Texts are always joined by a shuffle, so
+that a plan that works on a little data is the plan for much.
 """
 
 from __future__ import annotations
@@ -326,7 +327,7 @@ def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFra
     members = cut(members.withColumn("own", own).withColumn("leader", leader), "members")
     text = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text"))
     first = members.withColumn("tile", F.explode(F.when(F.col("leader"), F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)).otherwise(F.array("own"))))
-    rows = text.join(first, "rep").select("cluster", "tile", "set_id", F.col("set_id").alias("label"), F.lit(False).alias("fixed"), "text")
+    rows = text.join(first.hint("merge"), "rep").select("cluster", "tile", "set_id", F.col("set_id").alias("label"), F.lit(False).alias("fixed"), "text")
     labels = cut(_decide(rows, n, t).select("set_id", "root"), "labels")
     big = members.where("tiles > 1 and not leader")
     known = labels.join(big.select("set_id", "cluster", "tiles", "own", "rep"), "set_id")
@@ -340,7 +341,7 @@ def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFra
     rest = known.join(blocks, "cluster")
     rest = rest.select("cluster", "set_id", "root", "rep", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda k: k * F.col("tiles") + F.col("own"))).alias("tile"), F.lit(False).alias("fixed"))
     both = fixed.unionByName(rest).groupBy("cluster", "tile", "set_id", "root", "rep").agg(F.max("fixed").alias("fixed"))
-    rows = text.join(both, "rep").select("cluster", "tile", "set_id", F.col("root").alias("label"), "fixed", "text")
+    rows = text.join(both.hint("merge"), "rep").select("cluster", "tile", "set_id", F.col("root").alias("label"), "fixed", "text")
     more = _decide(rows, n, t).where("label <> root").select(F.col("label").alias("a"), F.col("root").alias("b")).distinct()
     joined = cut(connected_components(cut(more, "late-links")).select(F.col("node").alias("root"), F.col("component").alias("over")), "late-roots")
     return labels.distinct().join(joined, "root", "left").select("set_id", F.coalesce("over", "root").alias("root"))
@@ -369,5 +370,5 @@ def one_of_each(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> D
     groups = cut(jaccard_components(docs, n, num, den), "groups")
     key = free_name(docs, "kept_id")
     kept = groups.where("doc_id = component_id").select(F.col("doc_id").alias(key)).distinct()
-    known = docs.where(F.col("doc_id").isNotNull()).join(kept, F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id"])
+    known = docs.where(F.col("doc_id").isNotNull()).join(kept.hint("merge"), F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id"])
     return known.unionByName(docs.where(F.col("doc_id").isNull()))
