@@ -30,6 +30,8 @@ from linkrisk.llm.tokenizer import texts
 
 #: Sets in a tile.
 TILE = 384
+#: Texts whose entries are held at once.
+BATCH = 2500
 #: Parts, over all rounds, in which a set is dealt at least.
 ROUND_PARTS = 112
 _BASE = 0x9E3779B97F4A7C15
@@ -158,7 +160,7 @@ def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles = Shingler(n)
-        for b in batches:
+        for b in (part for whole in batches for part in _parts(whole)):
             keys, sets, seen = [], [], set()
             for text in texts(b.column(0)):
                 h = shingles(text)
@@ -217,6 +219,11 @@ def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
     return dealt.repartition("bucket", spread).sortWithinPartitions("bucket").mapInArrow(meet, "a long, b long").distinct()
 
 
+def _parts(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    for at in range(0, len(batch), BATCH):
+        yield batch.slice(at, BATCH)
+
+
 class Tile:
     """Sets that are held against each other; union-find over their places."""
 
