@@ -119,9 +119,9 @@ add("tumbling_links", lambda s, d: _events(s, d).groupBy(F.window("ts", "1 day")
 add("sliding_links", lambda s, d: _events(s, d).groupBy(F.window("ts", "2 days", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "n"), "select strftime(d, '%Y-%m-%d') as \"day\", count(*) n from (select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) d from events) group by all")
 add("session_users", lambda s, d: _events(s, d).groupBy("user_id", F.session_window("ts", "6 hours")).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest")), "select user_id, count(*) sessions, max(n) longest from (select user_id, s, count(*) n from (select user_id, sum(fresh) over (partition by user_id order by ts, event_id) s from (select user_id, ts, event_id, case when ts - lag(ts) over (partition by user_id order by ts, event_id) < interval 6 hours then 0 else 1 end fresh from events)) group by all) group by user_id")
 add("interval_pairs", lambda s, d: _interval_pairs(s, d), "select a.user_id, count(*) n from events a join events b on a.user_id = b.user_id and a.event_id <> b.event_id and b.ts > a.ts and b.ts <= a.ts + interval 1 hour group by a.user_id")
-add("moving_week", lambda s, d: _moving_week(s, d), "select strftime(d, '%Y-%m-%d') as \"day\", sum(n) over (order by d rows between 6 preceding and current row)::bigint week from (select date_trunc('day', ts) d, count(*) n from events group by 1)")
+add("moving_week", lambda s, d: _moving_week(s, d), "select strftime(d, '%Y-%m-%d') as \"day\", sum(n) over (order by d rows between 6 preceding and current row)::bigint as \"week\" from (select date_trunc('day', ts) d, count(*) n from events group by 1)")
 add("props_json", lambda s, d: _events(s, d).select(F.from_json("props", "k long").alias("p")).groupBy(F.col("p.k").alias("k")).agg(F.count("*").alias("n")), f"select k, count(*) n from {EVENT_SQL} group by k")
-add("asof_score_event", lambda s, d: _asof(s, d), duck.query("handoff", f"select snap, count(*) n, {_r('sum(rt)', 'total')} from (select e.user_id, s.snap, s.rt from (select user_id, 'U' || user_id node, ts from events) e asof join (select node, snap, rt, timestamp '2024-01-01' + snap * interval 10 days at from trust) s on e.node = s.node and e.ts >= s.at) group by snap", "trust"))
+add("asof_score_event", lambda s, d: _asof(s, d), duck.query("handoff", f"select snap, count(*) n, {_r('sum(rt)', 'total')} from (select e.user_id, s.snap, s.rt from (select user_id, 'U' || user_id node, ts from events) e asof join (select node, snap, rt, timestamp '2024-01-01' + snap * interval 10 days since from trust) s on e.node = s.node and e.ts >= s.since) group by snap", "trust"))
 add("quarter_links", lambda s, d: scan(s, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(F.count("*").alias("n")), "select year(o_orderdate)::int y, quarter(o_orderdate)::int q, count(*) n from orders group by all")
 
 
