@@ -332,23 +332,24 @@ def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFra
     own = F.pmod(F.xxhash64("set_id"), F.col("tiles"))
     leader = (F.col("set_id") == F.col("cluster")) & (F.col("tiles") > 1)
     members = cut(members.withColumn("own", own).withColumn("leader", leader), "members")
-    text = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text"))
+    all_texts = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text"))
+    text = cut(all_texts.join(members.select("rep", "set_id").hint("merge"), "rep").select("set_id", "text"), "member-texts")
     first = members.withColumn("tile", F.explode(F.when(F.col("leader"), F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)).otherwise(F.array("own"))))
-    rows = text.join(first.hint("merge"), "rep").select("cluster", "tile", "set_id", F.col("set_id").alias("label"), F.lit(False).alias("fixed"), "text")
+    rows = text.join(first.hint("merge"), "set_id").select("cluster", "tile", "set_id", F.col("set_id").alias("label"), F.lit(False).alias("fixed"), "text")
     labels = cut(_decide(rows, n, t).select("set_id", "root"), "labels")
     big = members.where("tiles > 1 and not leader")
-    known = labels.join(big.select("set_id", "cluster", "tiles", "own", "rep"), "set_id")
+    known = labels.join(big.select("set_id", "cluster", "tiles", "own"), "set_id")
     astray = cut(known.where("root <> cluster"), "astray")
     if not astray.limit(1).count():
         return labels.distinct()
     left = astray.groupBy("cluster").agg(F.count("*").alias("n_astray"))
     blocks = cut(left.select("cluster", F.ceil(F.col("n_astray") / TILE).alias("blocks")), "astray-blocks")
     fixed = astray.join(blocks, "cluster").withColumn("block", F.pmod(F.xxhash64("set_id", F.lit(7)), F.col("blocks")))
-    fixed = fixed.select("cluster", "set_id", "root", "rep", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1), lambda c: F.col("block") * F.col("tiles") + c)).alias("tile"), F.lit(True).alias("fixed"))
+    fixed = fixed.select("cluster", "set_id", "root", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1), lambda c: F.col("block") * F.col("tiles") + c)).alias("tile"), F.lit(True).alias("fixed"))
     rest = known.join(blocks, "cluster")
-    rest = rest.select("cluster", "set_id", "root", "rep", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda k: k * F.col("tiles") + F.col("own"))).alias("tile"), F.lit(False).alias("fixed"))
-    both = fixed.unionByName(rest).groupBy("cluster", "tile", "set_id", "root", "rep").agg(F.max("fixed").alias("fixed"))
-    rows = text.join(both.hint("merge"), "rep").select("cluster", "tile", "set_id", F.col("root").alias("label"), "fixed", "text")
+    rest = rest.select("cluster", "set_id", "root", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda k: k * F.col("tiles") + F.col("own"))).alias("tile"), F.lit(False).alias("fixed"))
+    both = fixed.unionByName(rest).groupBy("cluster", "tile", "set_id", "root").agg(F.max("fixed").alias("fixed"))
+    rows = text.join(both.hint("merge"), "set_id").select("cluster", "tile", "set_id", F.col("root").alias("label"), "fixed", "text")
     more = _decide(rows, n, t).where("label <> root").select(F.col("label").alias("a"), F.col("root").alias("b")).distinct()
     joined = cut(connected_components(cut(more, "late-links")).select(F.col("node").alias("root"), F.col("component").alias("over")), "late-roots")
     return labels.distinct().join(joined, "root", "left").select("set_id", F.coalesce("over", "root").alias("root"))
