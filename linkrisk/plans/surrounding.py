@@ -157,3 +157,46 @@ add("embedding_norms", lambda s, d: scan(s, d, "embeddings").groupBy("label").ag
 add("document_shape", lambda s, d: scan(s, d, "documents").groupBy("source").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"), F.countDistinct("lang").alias("langs")), "select source, count(*) n, sum(n_chars)::bigint chars, count(distinct lang) langs from documents group by 1")
 add("conversation_turns", lambda s, d: scan(s, d, "conversations").groupBy("conv_id").agg(F.count("*").alias("turns"), F.max_by("role", "turn").alias("last_role"), F.sum(F.length("text")).alias("chars")), "select conv_id, count(*) turns, arg_max(role, turn) last_role, sum(length(text))::bigint chars from conversations group by 1")
 add("benchmark_words", lambda s, d: scan(s, d, "benchmark").select("item_id", F.size(F.split(F.trim("text"), " +")).alias("words")), "select item_id, len(regexp_split_to_array(trim(text), ' +'))::int words from benchmark")
+
+
+def _streamed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkrisk.streaming.monitor import growth_from_stream
+
+    w = Workspace(spark, sf_dir, "handoff")
+    return growth_from_stream(spark, f"{sf_dir}/events.parquet", w.trust(), w.nodes().select("node").distinct())
+
+
+add("stream_growth_handoff", _streamed, duck.query("handoff", "select t0, node, n_before, n_after, growth from grown0", "grown0"))
+
+
+def _sql_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkrisk.functions.registry import register
+
+    register(spark)
+    Workspace(spark, sf_dir, "trade").scores().createOrReplaceTempView("linkrisk_scores")
+    return spark.sql("select snap, trust_class(relative_trust(white, spam, ln(n_white) - ln(n_spam))) trust, count(*) n from linkrisk_scores where white > 0 and spam > 0 group by 1, 2")
+
+
+add("sql_functions_trade", _sql_functions, duck.query("trade", "select snap, case when rt > 0 then 'normal' when rt < 0 then 'spam' else 'neutral' end trust, count(*) n from (select snap, ln(white) - ln(spam) - (ln(n_white) - ln(n_spam)) rt from trust where white > 0 and spam > 0) group by all", "trust"))
+
+
+def _link_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkrisk.functions.registry import register
+
+    register(spark)
+    scan(spark, sf_dir, "pages").createOrReplaceTempView("linkrisk_pages")
+    return spark.sql("select page_id, position, target from linkrisk_pages, lateral link_extract(html)")
+
+
+add("link_extract_pages", _link_table, "select page_id, unnest(range(len(t)))::int as \"position\", unnest(t) target from (select page_id, regexp_extract_all(html, 'href=\"([^\"]*)\"', 1) t from pages)")
+
+
+def _auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkrisk.functions.registry import auc
+
+    w = Workspace(spark, sf_dir, "trade")
+    rows = w.features().where("snap = 0").join(w.labelled(0).select("node", "y"), "node").select(F.col("o_s_n").cast("double").alias("score"), F.col("y").cast("double").alias("y"), "snap")
+    return rows.groupBy("snap").agg(auc("score", "y").alias("auc"))
+
+
+add("auc_spam_out_trade", _auc, duck.query("trade", f"select 0::int snap, {_r('avg(case when a.o_s_n > b.o_s_n then 1.0::double when a.o_s_n = b.o_s_n then 0.5 else 0 end)', 'auc')} from (select o_s_n from feat join grown0 using (node) where snap = 0 and growth >= 4) a, (select o_s_n from feat join grown0 using (node) where snap = 0 and growth < 4) b", "grown0"))
