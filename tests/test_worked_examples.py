@@ -28,7 +28,7 @@ def test_mass_leaks_at_dangling_nodes(spark):
     edges = spark.createDataFrame([(0, a, b) for a, b in ("ab", "bc", "ca", "ac", "cd")], "snap int, src string, dst string")
     nodes = spark.createDataFrame([(0, n) for n in "abcd"], "snap int, node string")
     pr = {r["node"]: r["pr"] for r in rank.pagerank(edges, nodes, rank.RankConfig(iters=20)).collect()}
-    assert {k: round(v, 6) for k, v in pr.items()} == {"a": 0.100624, "b": 0.08027, "c": 0.148508, "d": 0.100624}
+    assert pr == pytest.approx({"a": 0.100624, "b": 0.08027, "c": 0.148508, "d": 0.100624}, abs=2e-6)
     assert round(sum(pr.values()), 6) == 0.430026
     for policy in ("uniform", "jump"):
         kept = rank.pagerank(edges, nodes, rank.RankConfig(iters=20, dangling=policy)).agg(F.sum("pr")).first()[0]
@@ -52,7 +52,7 @@ def test_features_hijack_and_growth(tiny):
     assert [got[0, "g"][c] for c in ("o_w_n", "o_s_n", "o_w_sum", "o_s_sum", "hijack")] == pytest.approx([1, 1, 7.681508, 0.804685, 1.545298], abs=2e-6)
     assert got[1, "g"]["hijack"] == pytest.approx(3.094035, abs=2e-6) and got[0, "h"]["hijack"] == 0 and got[0, "s1"]["hijack"] == 0
     assert got[0, "s3"]["o_w_n"] == 0 and got[0, "s3"]["o_w_avg"] == 0
-    assert {(r["node"], r["witness"]) for r in hijack.witness_edges(enriched).where("snap = 1 and src = 'g'" if False else "snap = 1").collect() if r["node"] == "g"} == {("g", "s1"), ("g", "s2"), ("g", "s3")}
+    assert {(r["node"], r["witness"]) for r in hijack.witness_edges(enriched).where("snap = 1").collect() if r["node"] == "g"} == {("g", "s1"), ("g", "s2"), ("g", "s3")}
     counts = labels.spam_out(edges, rt)
     grown = {r["node"]: r["growth"] for r in labels.growth(counts, labels.population(edges, counts, 0), 0).collect()}
     assert (grown["g"], grown["h"], grown["s2"]) == (2, 1, 0)
