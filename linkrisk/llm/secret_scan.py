@@ -28,12 +28,12 @@ KEYWORDS = ["password", "passwd", "secret", "token", "apikey", "api_key"]
 CANDIDATE, WINDOW = r"[A-Za-z0-9+/_=-]{20,}", 20
 CLASSES = {"entropy_hex": (r"^[0-9A-Fa-f]+$", 3.0), "entropy_base64": (r"", 3.8)}
 #: Never secrets by entropy alone: no digit, no capital or no small letter (words, slugs, numbers), dates and UUIDs, paths and
-#: compound words, well-known examples.
+#: compound words (letters, then digits, between separators), well-known examples.
 ALLOWED = [
     r"^[^0-9]*$", r"^[^a-z]*$", r"^[^A-Z]*$",
     r"^[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}$",
     r"^[0-9]{4}-[0-9]{2}-[0-9]{2}",
-    r"^([A-Za-z]+|[0-9]+)([/_=+-]+([A-Za-z]+|[0-9]+))*[/_=+-]*$",
+    r"^[A-Za-z]*[0-9]*([/_=+-]+[A-Za-z]*[0-9]*)*$",
     r"(?i)example|placeholder|xxxx|0123456789|abcdefgh",
 ]
 KINDS = [*PATTERNS, *CLASSES]
