@@ -31,7 +31,7 @@ for g in GRAPHS:
     on(g, "mutual_links", lambda w: w.edges().alias("a").join(w.edges().alias("b"), F.expr("a.snap = b.snap and a.src = b.dst and a.dst = b.src and a.src < a.dst")).select("a.snap", "a.src", "a.dst"), "select a.snap, a.src, a.dst from edges a join edges b on a.snap = b.snap and a.src = b.dst and a.dst = b.src and a.src < a.dst", "edges")
     on(g, "two_hop", lambda w: _two_hop(w), "select o.snap, sum(o.n * i.n)::bigint paths from (select snap, dst node, count(*) n from edges group by all) i join (select snap, src node, count(*) n from edges group by all) o on o.snap = i.snap and o.node = i.node group by o.snap", "edges")
     on(g, "rt_percentiles", lambda w: w.trust().groupBy("snap").agg(*[F.percentile("rt", p / 100).alias(f"p{p}") for p in (10, 50, 90)]), "select snap, " + ", ".join(_r(f"quantile_cont(rt, {p / 100})", f"p{p}") for p in (10, 50, 90)) + " from trust group by snap", "trust")
-    on(g, "corr_pr_spamout", lambda w: w.features().groupBy("snap").agg(F.corr(F.col("pr") * F.col("n_nodes"), F.col("o_s_n").cast("double")).alias("corr"), F.stddev("rt").alias("spread")), f"select snap, {_r('corr(pr * n_nodes, o_s_n)', 'corr')}, {_r('stddev(rt)', 'spread')} from feat group by snap", "feat")
+    on(g, "corr_pr_spamout", lambda w: _correlation(w), f"select snap, {_r('covar_pop(pr * n_nodes, o_s_n) / nullif(stddev_pop(pr * n_nodes) * stddev_pop(o_s_n), 0)', 'corr')}, {_r('stddev(rt)', 'spread')} from feat group by snap", "feat")
     on(g, "growth_rollup", lambda w: w.labelled(0, 1).unionByName(w.labelled(1, 1)).rollup("t0", "y").agg(F.count("*").alias("n"), F.sum("growth").alias("growth")), "select t0, case when growth >= 1 then 1 else -1 end y, count(*) n, sum(growth)::bigint growth from (select * from grown0 union all select * from grown1) group by rollup (t0, y)")
     on(g, "links_cube", lambda w: w.enriched().cube("snap", (F.col("rt_src") < 0).alias("from_spam"), (F.col("rt_dst") < 0).alias("to_spam")).agg(F.count("*").alias("n")), "select snap, rt_src < 0 from_spam, rt_dst < 0 to_spam, count(*) n from enriched group by cube (1, 2, 3)", "enriched")
     on(g, "class_pivot", lambda w: w.trust().groupBy("snap").pivot("trust", ["normal", "spam", "neutral"]).count().fillna(0) if "trust" in w.trust().columns else _pivot(w), "select snap, count(*) filter (rt > 0) normal, count(*) filter (rt < 0) spam, count(*) filter (rt = 0) neutral from trust group by snap", "trust")
@@ -46,6 +46,12 @@ for g in GRAPHS:
     on(g, "neighbour_overlap", lambda w: _overlap(w), "select a.src, a.dst, count(*) shared from (select src, dst from edges where snap = 0) a join (select src, dst from edges where snap = 0) b on b.src = a.src join (select src, dst from edges where snap = 0) c on c.src = a.dst and c.dst = b.dst group by all", "edges")
 
 
+def _correlation(w: Workspace) -> DataFrame:
+    """(snap, corr, spread); null where a side is constant."""
+    x, y = F.col("pr") * F.col("n_nodes"), F.col("o_s_n").cast("double")
+    return w.features().groupBy("snap").agg(F.try_divide(F.covar_pop(x, y), F.stddev_pop(x) * F.stddev_pop(y)).alias("corr"), F.stddev("rt").alias("spread"))
+
+
 def _full_outer(w: Workspace) -> DataFrame:
     a, b = (w.spam_counts().where(F.col("snap") == t).select("node", F.col("n").alias(c)) for t, c in ((0, "n_before"), (1, "n_after")))
     return a.join(b, "node", "full_outer").select("node", "n_before", "n_after")
