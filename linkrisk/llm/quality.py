@@ -85,8 +85,8 @@ def log_count_ratios(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
 
 def dual_descent(rows: list[np.ndarray], scale: np.ndarray, y: np.ndarray, weight: np.ndarray, seed: int = 1) -> tuple[np.ndarray, float]:
     """(w, bias) of the hinge-loss model on unit rows of scaled indicators; each dual variable lies in 0..COST*weight."""
-    x = [scale[r] for r in rows]
-    x = [v / max(np.sqrt(v @ v), 1e-12) for v in x]
+    short = scale.astype(np.float32)  # the rows' values are the largest thing in a fit
+    x = [(v := short[r]) / max(np.sqrt(v @ v), 1e-12) for r in rows]
     w, bias = np.zeros(len(scale)), 0.0
     alpha, order = np.zeros(len(rows)), np.random.Generator(np.random.PCG64(seed))
     norm = np.array([v @ v + 1.0 for v in x])
