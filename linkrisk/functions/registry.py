@@ -9,6 +9,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, StringType, StructField, StructType
 
 SQL = {
     "relative_trust": ("white DOUBLE, spam DOUBLE, delta DOUBLE", "DOUBLE", "CASE WHEN white > 0 AND spam > 0 THEN ln(white) - ln(spam) - delta ELSE 0 END"),
@@ -18,13 +19,13 @@ SQL = {
 }
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def pa_margin(w: pd.Series, x: pd.Series) -> pd.Series:
     """Inner products of weights and features."""
     return pd.Series([float(np.dot(a, b)) for a, b in zip(w, x, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def auc(score: pd.Series, y: pd.Series) -> float:
     """Area under the ROC curve of one group; ties count half, one class alone gives 0.5."""
     pos = (y > 0).to_numpy()
@@ -34,7 +35,7 @@ def auc(score: pd.Series, y: pd.Series) -> float:
     return float((score.rank().to_numpy()[pos].sum() - n * (n + 1) / 2) / (n * (len(y) - n)))
 
 
-@F.udtf(returnType="position int, target string")
+@F.udtf(returnType=StructType([StructField("position", IntegerType()), StructField("target", StringType())]))
 class LinkExtract:
     """Link targets of a page's markup, in order."""
 

@@ -206,3 +206,57 @@ def _auc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("auc_spam_out_trade", _auc, duck.query("trade", f"select 0::int snap, {_r('avg(case when a.o_s_n > b.o_s_n then 1.0::double when a.o_s_n = b.o_s_n then 0.5 else 0 end)', 'auc')} from (select o_s_n from feat join grown0 using (node) where snap = 0 and growth >= 4) a, (select o_s_n from feat join grown0 using (node) where snap = 0 and growth < 4) b", "grown0"))
+
+
+def _weak(w: Workspace) -> DataFrame:
+    from linkrisk.operators.components import connected_components
+
+    return connected_components(w.edges().where("snap = 0").select(F.col("src").alias("a"), F.col("dst").alias("b"))).groupBy("component").agg(F.count("*").alias("size"))
+
+
+add("weak_components_web", lambda spark, sf_dir: _weak(Workspace(spark, sf_dir, "web")), "with recursive base as (" + duck.query("web", "select src, dst from edges where snap = 0", "edges") + "), e as (select src a, dst b from base union select dst, src from base), reach(node, b) as (select a, a from e union select r.node, e.b from reach r join e on e.a = r.b) select component, count(*) size from (select node, min(b) component from reach group by node) group by component")
+
+
+def _single_feature(w: Workspace) -> DataFrame:
+    """The best F of each single feature: nodes at or over a threshold are called emitters. Thresholds are the feature's own
+    values; running sums from above give all of them in one pass a feature."""
+    rows = w.features().where("snap = 0").join(w.labelled(0, 1).select("node", "y"), "node")
+    long = rows.select((F.col("y") == 1).cast("long").alias("hit"), F.explode(F.map_from_arrays(F.array(*[F.lit(c) for c in ("pr", "spam", "o_s_n")]), F.array(*[F.round(F.col(c).cast("double") * (F.col("n_nodes") if c != "o_s_n" else 1), 9) for c in ("pr", "spam", "o_s_n")]))).alias("feature", "value"))
+    steps = long.groupBy("feature", "value").agg(F.sum("hit").alias("tp"), F.count("*").alias("n"))
+    down, whole = Window.partitionBy("feature").orderBy(F.desc("value")), Window.partitionBy("feature")
+    run = steps.select("feature", "value", F.sum("tp").over(down).alias("tp"), F.sum("n").over(down).alias("called"), F.sum("tp").over(whole).alias("all_hits"))
+    return run.groupBy("feature").agg(F.max(2 * F.col("tp") / (F.col("called") + F.col("all_hits"))).alias("best_f1"))
+
+
+for g in ("trade", "handoff"):
+    on(g, "single_feature_scan", _single_feature, f"""select feature, {_r('max(2 * tp / (called + hits))', 'best_f1')} from (
+  select feature, sum(tp) over (partition by feature order by v desc) tp, sum(n) over (partition by feature order by v desc) called, sum(tp) over (partition by feature) hits from (
+    select feature, v, sum(hit) tp, count(*) n from (select case when growth >= 1 then 1 else 0 end hit, unnest(['pr', 'spam', 'o_s_n']) feature, unnest([round(pr * n_nodes, 9), round(spam * n_nodes, 9), round(o_s_n::double, 9)]) v
+      from feat join grown0 using (node) where snap = 0) group by all)) group by feature""")
+MD5_SHARE = "cast(conv(substring(md5(concat(node, ':draw')), 1, 8), 16, 10) as bigint) % 2 = 0"
+for g in GRAPHS:
+    on(g, "random_simulation", lambda w: _drawn(w), "select count(*) drawn, count(*) filter (growth >= 1) hits from grown0 where ('0x' || substr(md5(node || ':draw'), 1, 8))::bigint % 2 = 0")
+    on(g, "approx_distinct_targets", lambda w: w.edges().groupBy("snap").agg(F.approx_count_distinct("dst", 0.02).alias("n_dst")))
+    on(g, "fold_sizes", lambda w: _folds(w), "select fold, count(*) n from (select ntile(5) over (order by md5(node || ':7'), node) - 1 fold from grown0) group by fold")
+
+
+def _drawn(w: Workspace) -> DataFrame:
+    return w.growth(0).where(MD5_SHARE).agg(F.count("*").alias("drawn"), F.count_if(F.col("growth") >= 1).alias("hits"))
+
+
+def _folds(w: Workspace) -> DataFrame:
+    from linkrisk.operators.learn import exact_folds
+
+    return exact_folds(w.growth(0)).groupBy(F.col("fold").cast("long").alias("fold")).agg(F.count("*").alias("n"))
+
+
+def _ablation_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkrisk.operators.features import mask_name
+    from linkrisk.operators.learn import LearnerConfig, cross_validate
+
+    configs = [LearnerConfig(mask_name(d), "PA1", 0.001, 30, d) for d in ((), ("PR",), ("oS",))]
+    by_fold = cross_validate(Workspace(spark, sf_dir, "trade").training(0), configs)
+    return by_fold.groupBy("fold").pivot("config", [c.name for c in configs]).agg(F.first("f1"))
+
+
+add("ablation_pivot", _ablation_pivot)
