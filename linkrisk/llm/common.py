@@ -1,9 +1,8 @@
-"""What the training-data operators share: shared storage, lineage cuts and per-worker memos."""
+"""What the training-data operators share: shared storage, lineage cuts (both from the core) and per-worker memos."""
 
 from __future__ import annotations
 
 import sys
-import tempfile
 import types
 import uuid
 from collections.abc import Callable
@@ -12,6 +11,9 @@ from typing import Any
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from linkrisk.plans.lineage import cut, shared_dir
+
+__all__ = ["cut", "fresh_path", "free_name", "shared_dir", "table", "text_of", "worker_memo"]
 _MEMO = "_linkrisk_worker_memo"
 
 
@@ -19,27 +21,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the cluster names for shared files; a temporary one only where none is set (local tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named.rstrip("/")
-    if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="linkrisk-"))
-    return spark.sparkContext.getCheckpointDir().rstrip("/")
-
-
 def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame, label: str) -> DataFrame:
-    """Write and reread: a lineage cut that survives the loss of any executor."""
-    spark, path = df.sparkSession, fresh_path(df.sparkSession, label)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def text_of(column: str = "text") -> Any:
     return F.coalesce(F.col(column), F.lit(""))
 
