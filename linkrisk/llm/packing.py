@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkrisk.llm.common import cut, text_of
-from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder, texts
+from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 #: A length above 1/8 of a sequence is large. Group counts to try (0: best fit alone, for lengths that rounding hurts): the
 #: plan with the fewest sequences wins, the first of equals.
@@ -206,8 +206,8 @@ def token_pieces(docs: DataFrame, capacity: int, tokenizer: str = DEFAULT_TOKENI
         encode, end = text_encoder(tokenizer), np.array([end_id], "<u4").tobytes()
         for b in batches:
             rows, piece, start, length, crc = [], [], [], [], []
-            for i, t in enumerate(texts(b.column(1))):
-                ids = encode(t) + end
+            for i, ids in enumerate(encode.each(b.column(1))):
+                ids += end
                 for p, at in enumerate(range(0, len(ids), 4 * capacity)):
                     part = ids[at : at + 4 * capacity]
                     rows.append(i)

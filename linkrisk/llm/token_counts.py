@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkrisk.llm.common import text_of
-from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder, texts
+from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 #: Lengths per block of the two-level running sums.
 BLOCK = 1024
@@ -21,7 +21,7 @@ def encoded_lengths(docs: DataFrame, tokenizer: str = DEFAULT_TOKENIZER) -> Data
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = text_encoder(tokenizer)
         for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array([len(encode(t)) // 4 for t in texts(b.column(0))], pa.int64())], ["n_tokens"])
+            yield pa.RecordBatch.from_arrays([pa.array(encode.lengths(b.column(0)), pa.int64())], ["n_tokens"])
 
     return docs.select(text_of().alias("text")).mapInArrow(run, "n_tokens long")
 

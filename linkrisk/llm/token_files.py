@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkrisk.llm.common import fresh_path, text_of
-from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder, texts
+from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 MAGIC = b"LRG1"
 #: Ids per block (a longer document is a block of its own); rounds, pairs a round and least count of a pair.
@@ -181,8 +181,8 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str = DEFAULT_TOKEN
             return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["shard", "block", "first_doc", "n_docs", "n_ids", "payload"])
 
         for b in batches:
-            for d, t in zip(b.column(0).to_pylist(), texts(b.column(1)), strict=True):
-                x = encoder(t) + end
+            for d, x in zip(b.column(0).to_pylist(), encoder.each(b.column(1)), strict=True):
+                x += end
                 if ids and size + len(x) // 4 > BLOCK_IDS:
                     yield flush()
                     ids, data, lengths, size, block = [], [], [], 0, block + 1

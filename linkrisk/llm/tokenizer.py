@@ -11,15 +11,19 @@ import json
 import os
 import re
 import struct
-from collections.abc import Callable, Iterable
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 from linkrisk.llm.common import worker_memo
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
 #: Chunks and pre-tokens kept per worker and their longest length: at most about 300 MB.
 MEMO_ENTRIES, PIECE_ENTRIES, MEMO_CHARS = 800_000, 700_000, 40
+#: Bytes of text that are split into chunks at once.
+PART_BYTES = 20_000_000
 #: What the word tokenizer's file names as its steps.
 _STEPS = ["NFC", "Replace", "Lowercase"]
 _PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -130,6 +134,53 @@ class TextEncoder:
         return np.array(self.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
+    def _words(self, column: pa.Array) -> tuple[np.ndarray, list[bytes], np.ndarray]:
+        """Of a column: for each chunk the number of its kind, each kind's ids, and where each text's chunks begin and end."""
+        split = pc.ascii_split_whitespace(column)
+        kinds = split.flatten().dictionary_encode()
+        offsets = split.offsets.to_numpy()
+        return kinds.indices.to_numpy(zero_copy_only=False), list(map(self.memo.__getitem__, kinds.dictionary.to_pylist())), offsets - offsets[0]
+
+    def lengths(self, column: pa.Array) -> np.ndarray:
+        """Number of ids of every text of a column without nulls."""
+        if not self.by_chunk:
+            return np.array([len(self(t)) // 4 for t in texts(column)], np.int64)
+        out = [np.zeros(0, np.int64)]
+        for part in slices(column):
+            kind, values, offsets = self._words(part)
+            ends = np.concatenate([[0], np.cumsum(np.fromiter(map(len, values), np.int64, len(values))[kind] >> 2)])
+            out.append(np.diff(ends[offsets]))
+        return np.concatenate(out)
+
+    def each(self, column: pa.Array) -> Iterator[bytes]:
+        """Ids of every text of a column without nulls: equal chunks are looked up once for many texts."""
+        if not self.by_chunk:
+            yield from map(self, texts(column))
+            return
+        for part in slices(column):
+            kind, values, offsets = self._words(part)
+            size = np.fromiter(map(len, values), np.int64, len(values)) >> 2
+            pool, first = np.frombuffer(b"".join(values), "<u4"), np.cumsum(size) - size
+            size = size[kind]
+            ends = np.cumsum(size)
+            place = np.repeat(first[kind] - (ends - size), size)
+            place += np.arange(len(place))
+            ids, cuts = pool[place], np.concatenate([[0], ends])[offsets]
+            del place, size, ends
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                yield ids[a:b].tobytes()
+
+
+def slices(column: pa.Array) -> Iterator[pa.Array]:
+    """The column in parts of a bounded number of bytes, a longer text alone."""
+    size = np.cumsum(pc.binary_length(column).to_numpy(zero_copy_only=False))
+    at = 0
+    while at < len(column):
+        upto = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + PART_BYTES, side="right")))
+        yield column.slice(at, upto - at)
+        at = upto
+
+
 def text_encoder(name: str = DEFAULT_TOKENIZER) -> TextEncoder:
     return worker_memo(("text_encoder", name), lambda: TextEncoder(name))
 

@@ -7,6 +7,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -170,6 +171,14 @@ def test_codec_equals_the_library(text):
     assert codec.decode(packed(ids)).decode() == LIBRARY.decode(ids, skip_special_tokens=False)
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.text(max_size=30), max_size=8))
+def test_columns_are_encoded_as_texts(column):
+    array = pa.array(["x", *column], pa.string()).slice(1)
+    assert list(ENCODER.each(array)) == [packed(ids_of(t)) for t in column]
+    assert ENCODER.lengths(array).tolist() == [len(ids_of(t)) for t in column]
+
+
 CODEC, ENCODER = bpe_codec.Codec(), TextEncoder()
 
 
