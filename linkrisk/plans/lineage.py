@@ -18,8 +18,18 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
+def fresh_path(spark: SparkSession, label: str) -> str:
+    """A new path in the shared folder, below a folder of this application that goes when the application ends."""
+    home = f"{shared_dir(spark)}/linkrisk-{spark.sparkContext.applicationId}"
+    folder = spark._jvm.org.apache.hadoop.fs.Path(home)
+    files = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not files.exists(folder) and files.mkdirs(folder):
+        files.deleteOnExit(folder)
+    return f"{home}/{label}-{uuid.uuid4().hex}"
+
+
 def cut(df: DataFrame, label: str) -> DataFrame:
     """Write and reread: later plans start from the files, and the loss of an executor costs nothing."""
-    path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
+    path = fresh_path(df.sparkSession, label)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkrisk.operators import graphs, labels, learn
-from linkrisk.plans.lineage import shared_dir
+from linkrisk.plans.lineage import fresh_path
 from linkrisk.sources.tables import SCHEMAS, append_models
 
 EVENTS = SCHEMAS["events"]
@@ -53,9 +53,7 @@ def collect_links(links: DataFrame, path: str) -> None:
 
 def growth_from_stream(spark: SparkSession, events_path: str, trust: DataFrame, survivors: DataFrame, t0: int = 0) -> DataFrame:
     """(t0, node, n_before, n_after, growth) from streamed links and a table of trust: equal to the batch result."""
-    import uuid
-
-    path = f"{shared_dir(spark)}/handoff-links-{uuid.uuid4().hex}"
+    path = fresh_path(spark, "handoff-links")
     collect_links(handoff_stream(event_stream(spark, events_path)), path)
     raw = graphs.clean_edges(spark.read.schema("snap int, src string, dst string").parquet(path))
     edges = raw.join(survivors.select(F.col("node").alias("src")), "src", "left_semi").join(survivors.select(F.col("node").alias("dst")), "dst", "left_semi").select("snap", "src", "dst")
