@@ -4,14 +4,13 @@ from __future__ import annotations
 
 import sys
 import types
-import uuid
 from collections.abc import Callable
 from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linkrisk.plans.lineage import cut, shared_dir
+from linkrisk.plans.lineage import cut, fresh_path, shared_dir
 
 __all__ = ["cut", "fresh_path", "free_name", "shared_dir", "table", "text_of", "worker_memo"]
 _MEMO = "_linkrisk_worker_memo"
@@ -21,10 +20,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-
-
 def text_of(column: str = "text") -> Any:
     return F.coalesce(F.col(column), F.lit(""))
 
