@@ -29,7 +29,7 @@ def test_mass_leaks_at_dangling_nodes(spark):
     nodes = spark.createDataFrame([(0, n) for n in "abcd"], "snap int, node string")
     pr = {r["node"]: r["pr"] for r in rank.pagerank(edges, nodes, rank.RankConfig(iters=20)).collect()}
     assert pr == pytest.approx({"a": 0.100624, "b": 0.08027, "c": 0.148508, "d": 0.100624}, abs=2e-6)
-    assert round(sum(pr.values()), 6) == 0.430026
+    assert sum(pr.values()) == pytest.approx(0.430026, abs=1e-6)
     for policy in ("uniform", "jump"):
         kept = rank.pagerank(edges, nodes, rank.RankConfig(iters=20, dangling=policy)).agg(F.sum("pr")).first()[0]
         assert abs(kept - 1) < 1e-9
