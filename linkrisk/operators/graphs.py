@@ -17,15 +17,15 @@ def host_of(url: str = "url"):
     return F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1))
 
 
-def page_links(pages: DataFrame) -> DataFrame:
-    """(page_id, path): the link targets in a page's markup."""
-    return pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("path"))
+def page_links(pages: DataFrame, *keep: str) -> DataFrame:
+    """(page_id, path): the link targets in a page's markup, with other columns to keep."""
+    return pages.select("page_id", *keep, F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("path"))
 
 
 def web_edges(pages: DataFrame, snaps: int = 3) -> DataFrame:
     """Hosts linked by pages. Relative targets belong to the host that first published them (least page_id); an absolute
     target names its host itself. Snapshot t holds the first (t+1)/snaps of all pages, so it only grows."""
-    links = page_links(pages).join(pages.select("page_id", host_of().alias("host")), "page_id").where("host <> ''")
+    links = page_links(pages.withColumn("host", host_of()).where("host <> ''"), "host")
     target = host_of("path")
     first = links.where(target == "").groupBy("path").agg(F.min_by("host", "page_id").alias("first_host"))
     ends = links.join(first, "path", "left").withColumn("dst", F.when(target != "", target).otherwise(F.col("first_host")))

@@ -1,7 +1,9 @@
 """Score propagation over snapshots: PageRank and seed-started scores in one loop.
 
 All snapshots and all score vectors travel together: a round is one join of scores with links on the source and one sum by
-target, whatever the number of vectors. Rounds are cut from their lineage on shared storage.
+target, whatever the number of vectors. Links and jumps are dealt out by node once and kept so; the sum by target leaves the
+new scores dealt out alike, so a round shuffles partial sums and nothing else. Rounds are cut from their lineage on shared
+storage.
 """
 
 from __future__ import annotations
@@ -9,6 +11,7 @@ from __future__ import annotations
 from collections.abc import Mapping
 from dataclasses import dataclass
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -44,25 +47,38 @@ def propagate(edges: DataFrame, nodes: DataFrame, jumps: Mapping[str, Column | s
     """(snap, node, one column for each jump): scores started from the jump vectors, which are columns of `nodes`.
 
     trace, if given, gets (round, {vector: residual}) at every look."""
-    names = list(jumps)
-    shares = cut(link_shares(edges, edge_weight), "link-shares")
-    base = cut(nodes.select(*KEY, *[(F.col(j) if isinstance(j, str) else j).cast("double").alias(f"jump_{v}") for v, j in jumps.items()]), "jumps")
+    names, spark = list(jumps), edges.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    shares = cut(link_shares(edges, edge_weight), "link-shares").repartition(parts, "snap", "src").persist(StorageLevel.MEMORY_AND_DISK)
+    base = cut(nodes.select(*KEY, *[(F.col(j) if isinstance(j, str) else j).cast("double").alias(f"jump_{v}") for v, j in jumps.items()]), "jumps").repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK)
+    try:
+        return _rounds(shares, base, names, config, trace)
+    finally:
+        shares.unpersist()
+        base.unpersist()
+
+
+def round_of(scores: DataFrame, shares: DataFrame, base: DataFrame, names: list[str], config: RankConfig, inflow_more: dict[str, Column] | None = None) -> DataFrame:
+    """Scores after one more round. base may bring columns that inflow_more refers to."""
+    sent = scores.withColumnRenamed("node", "src").join(shares, ["snap", "src"])
+    got = sent.groupBy("snap", F.col("dst").alias("node")).agg(*[F.sum(F.col(v) * F.col("share")).alias(f"in_{v}") for v in names])
+    inflow = {v: F.coalesce(f"in_{v}", F.lit(0.0)) + (inflow_more or {}).get(v, F.lit(0.0)) for v in names}
+    return base.join(got, KEY, "left").select(*KEY, *[(config.alpha * inflow[v] + (1 - config.alpha) * F.col(f"jump_{v}")).alias(v) for v in names])
+
+
+def _rounds(shares: DataFrame, base: DataFrame, names: list[str], config: RankConfig, trace: list | None) -> DataFrame:
     scores = base.select(*KEY, *[F.col(f"jump_{v}").alias(v) for v in names])
     dangling = base.select(*KEY).join(shares.select("snap", F.col("src").alias("node")).distinct(), KEY, "left_anti") if config.dangling != "leak" else None
     total = base.groupBy("snap").agg(F.count("*").alias("n_all"), *[F.sum(f"jump_{v}").alias(f"mass_{v}") for v in names]) if dangling is not None else None
     for k in range(1, config.iters + 1):
-        sent = scores.withColumnRenamed("node", "src").join(shares, ["snap", "src"])
-        got = sent.groupBy("snap", F.col("dst").alias("node")).agg(*[F.sum(F.col(v) * F.col("share")).alias(f"in_{v}") for v in names])
-        rows = base.join(got, KEY, "left")
-        inflow = {v: F.coalesce(f"in_{v}", F.lit(0.0)) for v in names}
+        rows, more = base, None
         if dangling is not None:
             lost = scores.join(dangling, KEY, "left_semi").groupBy("snap").agg(*[F.sum(v).alias(f"lost_{v}") for v in names]).join(total, "snap")
-            rows = rows.join(F.broadcast(lost), "snap", "left")
+            rows, more = base.join(F.broadcast(lost), "snap", "left"), {}
             for v in names:
-                give = F.coalesce(f"lost_{v}", F.lit(0.0))
                 part = 1 / F.col("n_all") if config.dangling == "uniform" else F.try_divide(f"jump_{v}", f"mass_{v}")
-                inflow[v] = inflow[v] + F.coalesce(give * part, F.lit(0.0))
-        new = rows.select(*KEY, *[(config.alpha * inflow[v] + (1 - config.alpha) * F.col(f"jump_{v}")).alias(v) for v in names])
+                more[v] = F.coalesce(F.coalesce(f"lost_{v}", F.lit(0.0)) * part, F.lit(0.0))
+        new = round_of(scores, shares, rows, names, config, more)
         look = config.tol is not None and k % config.check_every == 0
         if look or k % config.cut_every == 0 or k == config.iters:
             new = cut(new, "scores")

@@ -2,6 +2,7 @@
 
 import datetime
 import os
+import re
 
 import pytest
 from pyspark.sql import functions as F
@@ -113,6 +114,23 @@ def test_plans(spark, small):
     assert "PushedFilters: [IsNotNull(o_orderkey), GreaterThan(o_orderkey,5)]" in pruned and "o_totalprice" not in pruned
 
 
+def test_a_round_shuffles_partial_sums_alone(spark, small):
+    w = Workspace(spark, small, "trade")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        shares = rank.link_shares(w.edges()).repartition(8, "snap", "src").cache()
+        base = w.nodes().withColumn("jump_pr", F.lit(0.1)).repartition(8, "snap", "node").cache()
+        assert shares.count() and base.count()
+        one = rank.round_of(base.select("snap", "node", F.col("jump_pr").alias("pr")), shares, base, ["pr"], rank.RankConfig())
+        two = rank.round_of(one, shares, base, ["pr"], rank.RankConfig())
+        plan = two._jdf.queryExecution().executedPlan().toString()
+        assert len(re.findall(r"Exchange hashpartitioning\(snap#\d+, dst#\d+, 8\)", plan)) == 2, plan
+        assert not re.search(r"Exchange hashpartitioning\(snap#\d+, node#\d+, 8\), ENSURE_REQUIREMENTS", plan), plan
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
 def test_layout_does_not_change_results(spark, small):
     w = Workspace(spark, small, "handoff")
     a = rank.pagerank(w.edges().repartition(1), w.nodes()).select("snap", "node", F.round("pr", 9)).collect()
