@@ -20,10 +20,10 @@ import pyarrow.compute as pc
 from linkrisk.llm.common import worker_memo
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
-#: Chunks and pre-tokens kept per worker and their longest length: at most about 300 MB.
-MEMO_ENTRIES, PIECE_ENTRIES, MEMO_CHARS = 800_000, 700_000, 40
+#: Chunks and pre-tokens kept per worker and their longest length: at most about 120 MB.
+MEMO_ENTRIES, PIECE_ENTRIES, MEMO_CHARS = 300_000, 300_000, 40
 #: Bytes of text that are split into chunks at once.
-PART_BYTES = 20_000_000
+PART_BYTES = 16_000_000
 #: What the word tokenizer's file names as its steps.
 _STEPS = ["NFC", "Replace", "Lowercase"]
 _PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
