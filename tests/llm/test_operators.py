@@ -324,6 +324,27 @@ def test_secrets(docs, rows, empty, spark):
     assert secret_scan.span_digests(empty).count() == 0 and secret_scan.redact_documents(empty).count() == 0
 
 
+def test_secrets_of_one_case_dates_and_fillers(spark):
+    cases = {
+        "k 7F3A9C1E5B2D8046AF13 x": "entropy_hex:2:22",
+        "k 7F3A9C1E5B2D8046AF137F3A9C1E5B2D8046AF13 x": "entropy_hex:2:42",
+        "k 7f3a9c1e5b2d8046af13 x": "entropy_hex:2:22",
+        "k k3x9q7z1m5v8b2n6c4t0 x": "entropy_base64:2:22",
+        "k K3X9Q7Z1M5V8B2N6C4T0 x": "entropy_base64:2:22",
+        "k 2024-05-06k3x9Q7z1m5V8b2n6 x": "entropy_base64:2:28",
+        "k k3x9Q7z1example5V8b2n6 x": "entropy_base64:2:24",
+        "k k3x9Q7z1m5V8b2n6R0dLxxxx x": "entropy_base64:2:26",
+        "at 2024-05-06T12-30-45Z or 2024-05-06_12-30-45Z": "",
+        "0123456789-abcdefgh-EXAMPLE": "",
+        "wJalrXUtnFEMI/K7MDENG/bPxRfiCYEXAMPLEKEY": "",
+        "11111111112222222222aaaa x": "",
+        "-" * 900 + "1" + "xxxx" * 300: "",
+    }
+    df = spark.createDataFrame(list(enumerate(cases)), "doc_id long, text string")
+    found = {r["doc_id"]: r["spans"] for r in secret_scan.span_digests(df).collect()}
+    assert [found[i] for i in range(len(cases))] == list(cases.values())
+
+
 def test_token_files(spark, docs, rows, empty, tmp_path):
     got = collections.Counter((r["doc_id"], r["start"], r["n_tokens"], r["ids_crc32"]) for r in token_files.round_trip(docs).collect())
     want, at = collections.Counter(), 0
