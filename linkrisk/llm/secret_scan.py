@@ -126,8 +126,8 @@ def entropy_spans(text: Column) -> Column:
 
 
 def all_spans(base: Column, entropy: Column) -> Column:
-    """Base spans and those found by entropy that touch none of them, by start and kind."""
-    fresh = F.filter(entropy, lambda e: ~F.exists(base, lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"])))
+    """Base spans and those found by entropy that lie wholly inside none of them, by start and kind."""
+    fresh = F.filter(entropy, lambda e: ~F.exists(base, lambda b: (b["start"] <= e["start"]) & (e["end"] <= b["end"])))
     return F.array_sort(F.concat(base, fresh))
 
 
