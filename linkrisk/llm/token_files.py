@@ -1,8 +1,8 @@
 """Token-id files compressed by a phrase grammar, with random access to documents and to places inside them.
 
 A file is a Parquet table of blocks. A block holds the ids of consecutive documents: pairs of neighbouring symbols that are
-frequent in it have been replaced by nonterminals, round after round (many pairs a round, never across the end of a
-document), and the rules are stored with the length of their expansions. Fixed format of a block, little-endian: 4 bytes
+frequent in it have been replaced by nonterminals, round after round until none is left (many pairs a round, never across
+the end of a document), and the rules are stored with the length of their expansions. Fixed format of a block, little-endian: 4 bytes
 "LRG1"; unsigned 32-bit numbers of documents, rules, symbols, the first nonterminal and the bytes per symbol (2 or 4); per
 document its id (signed 64-bit), id-is-null flag (8-bit), ids (32-bit) and symbols (32-bit); per rule its left and right
 symbol and the ids it expands to (32-bit each); the symbols.
@@ -25,8 +25,9 @@ from linkrisk.llm.common import fresh_path, text_of
 from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 MAGIC = b"LRG1"
-#: Ids per block (a longer document is a block of its own); rounds, pairs a round and least count of a pair.
-BLOCK_IDS, ROUNDS, PAIRS, LEAST = 1 << 20, 4, 1000, 24
+#: Ids per block (a longer document is a block of its own); pairs a round and least count of a pair. Rounds go on until no
+#: pair has that count.
+BLOCK_IDS, PAIRS, LEAST = 1 << 20, 1000, 24
 _BITS = 18
 _SPREAD = np.uint64(0x9E3779B97F4A7C15)
 _HALF = np.uint64(32)
@@ -40,19 +41,17 @@ def compress(ids: np.ndarray, lengths: np.ndarray, base: int) -> tuple[np.ndarra
     starts = np.zeros(len(seq), bool)
     starts[np.cumsum(lengths)[:-1]] = True
     rules = np.zeros((0, 2), np.uint32)
-    for _ in range(ROUNDS):
-        if len(seq) < 2 * LEAST:
-            break
+    while len(seq) > LEAST:
         pair = seq[:-1].astype(np.uint64) << _HALF | seq[1:]
         spot = (pair * _SPREAD >> np.uint64(64 - _BITS)).astype(np.uint32)
         count = np.bincount(spot[~starts[1:]], minlength=1 << _BITS)
-        least = max(LEAST, int(np.partition(count, -PAIRS)[-PAIRS]))
-        at = np.flatnonzero((count >= least)[spot] & ~starts[1:])
-        if not len(at):
-            break
-        kinds, back, often = np.unique(pair[at], return_inverse=True, return_counts=True)
-        chosen = np.flatnonzero(often >= LEAST)
-        if not len(chosen):
+        for least in (max(LEAST, int(np.partition(count, -PAIRS)[-PAIRS])), LEAST):  # spots may hold several rare pairs alone
+            at = np.flatnonzero((count >= least)[spot] & ~starts[1:])
+            kinds, back, often = np.unique(pair[at], return_inverse=True, return_counts=True)
+            chosen = np.flatnonzero(often >= LEAST)
+            if len(chosen):
+                break
+        else:
             break
         chosen = chosen[np.argsort(-often[chosen], kind="stable")[:PAIRS]]
         number = np.full(len(kinds), -1, np.int64)
@@ -64,13 +63,13 @@ def compress(ids: np.ndarray, lengths: np.ndarray, base: int) -> tuple[np.ndarra
         place = np.arange(len(at))
         odd = (place - np.maximum.accumulate(np.where(fresh, place, 0))) & 1
         at, hit = at[odd == 0], hit[odd == 0]  # of overlapping pairs, every other one
+        used, hit = np.unique(hit, return_inverse=True)
+        chosen = chosen[used]
         seq[at] = base + len(rules) + hit
         keep = np.ones(len(seq), bool)
         keep[at + 1] = False
         seq, starts = seq[keep], starts[keep]
         rules = np.vstack([rules, np.stack([(kinds[chosen] >> _HALF), kinds[chosen] & np.uint64(0xFFFFFFFF)], axis=1).astype(np.uint32)])
-        if len(at) < 0.004 * len(seq):
-            break
     ends = np.append(np.flatnonzero(starts), len(seq))
     return seq, np.diff(ends, prepend=0), rules
 

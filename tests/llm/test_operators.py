@@ -377,6 +377,22 @@ def test_token_files(spark, docs, rows, empty, tmp_path):
         token_files.document_ids(spark, path, 10**9)
 
 
+def test_grammar_leaves_no_frequent_pair():
+    rng = np.random.default_rng(7)
+    passage = rng.permutation(5000)[:200]
+    ids, lengths = np.tile(passage, 60).astype("<u4"), np.full(60, 200)
+    symbols, per_doc, rules = token_files.compress(ids, lengths, 5000)
+    assert per_doc.tolist() == [1] * 60 and token_files.expansion_lengths(rules, 5000).max() == 200
+    ids = np.minimum(rng.zipf(1.3, 60000), 900).astype("<u4")
+    symbols, per_doc, rules = token_files.compress(ids, np.full(600, 100), 1000)
+    inner = np.ones(len(symbols), bool)
+    inner[np.cumsum(per_doc) - 1] = False
+    first = np.flatnonzero(inner)
+    assert max(collections.Counter(zip(symbols[first].tolist(), symbols[first + 1].tolist(), strict=True)).values()) < token_files.LEAST
+    block = token_files.Block.read(token_files.write_block(list(range(600)), [100] * 600, ids, 1000))
+    assert (block.ids() == ids).all()
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.lists(st.lists(st.integers(0, 3), min_size=1, max_size=400), min_size=1, max_size=5))
 def test_grammar_blocks(documents):
