@@ -214,7 +214,7 @@ REACH = """, reach(a, b) as (select src, dst from e union select r.a, e.dst from
   left join reach r on r.a = n.node and exists (select 1 from reach q where q.a = r.b and q.b = n.node) group by n.node)"""
 add("scc_sizes_knn", lambda spark, sf_dir: scc.sizes(scc.components(_knn(spark, sf_dir))).groupBy("size").agg(F.count("*").alias("n")))
 add("scc_core_web", lambda spark, sf_dir: scc.core(scc.components(_web_links(spark, sf_dir))), "with recursive base as (" + duck.query("web", "select src, dst from edges where snap = 2", "edges") + "), e as (select * from base)" + REACH + " select node from comp where comp = (select comp from comp group by comp order by count(*) desc, comp limit 1)")
-add("scc_peel_knn", lambda spark, sf_dir: scc.peel(_knn(spark, sf_dir), rounds=3, min_size=4).groupBy("round", "size").agg(F.countDistinct("comp").alias("n")))
+add("scc_peel_knn", lambda spark, sf_dir: scc.peel(_knn(spark, sf_dir), min_size=4).groupBy("round", "size").agg(F.countDistinct("comp").alias("n")))
 add("knn_edges", _knn, """select src, dst from (select a.vec_id src, b.vec_id dst, row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding::double[], b.embedding::double[]) desc, b.vec_id) r
   from embeddings a join embeddings b on a.vec_id <> b.vec_id) where r <= 2""")
 add("white_seeds_web", lambda spark, sf_dir: seeds.white_top_rank(Workspace(spark, sf_dir, "web").scores(), 20, seeds.by_suffix(Workspace(spark, sf_dir, "web").nodes().select("node").distinct(), [".org"])), duck.query("web", "select snap, node from (select snap, node, row_number() over (partition by snap order by round(pr, 15) desc, node) r from trust) where r <= 20 and node like '%.org'", "trust"))

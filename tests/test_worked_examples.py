@@ -190,3 +190,17 @@ def test_published_arithmetic():
     rows = {"All": (0.725, 0.631, 0.675), "-W": (0.715, 0.62, 0.663), "-PR": (0.686, 0.572, 0.624), "-oS": (0.67, 0.637, 0.653), "-HJ": (0.721, 0.63, 0.672)}
     assert all(abs(2 * p * r / (p + r) - f) < 0.0015 for p, r, f in rows.values())
     assert math.ceil(math.log(1e-6) / math.log(0.85)) == 86
+
+
+def test_peel_query_goes_through_all_rounds(spark, small, monkeypatch):
+    from linkrisk.plans import workloads
+
+    def complete(nodes):
+        return [(a, b) for a in nodes for b in nodes if a != b]
+
+    core, farm = range(12), range(20, 25)
+    bridge = [(a, 30) for a in core[:3]] + [(30, b) for b in farm[:3]] + [(b, 31) for b in farm[:3]] + [(31, a) for a in core[:3]]
+    links = spark.createDataFrame(complete(core) + complete(farm) + bridge, "src long, dst long")
+    monkeypatch.setattr(workloads, "_knn", lambda *_: links)
+    got = workloads.QUERIES["scc_peel_knn"](spark, small).collect()
+    assert [(r["round"], r["size"], r["n"]) for r in got] == [(6, 5, 1)]
