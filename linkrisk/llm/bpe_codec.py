@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkrisk.llm.common import text_of, worker_memo
-from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, ChunkMemo, chunks, common_pieces, drops_space, open_tokenizer, packed, resolve, texts
+from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, MEMO_BYTES, ChunkMemo, chunks, common_pieces, drops_space, open_tokenizer, packed, resolve, texts
 
 _NONE = 1 << 62
 _PLACE = 32
@@ -70,8 +70,8 @@ class Codec:
         names: dict[int, str] = {i: t for t, i in vocab.items()} | {i: t for t, i in self.special.items()}
         self.names = [names.get(i, "").encode() for i in range(max(names) + 1)]
         self.normalise, self.split = self.tok.normalizer.normalize_str, self.tok.pre_tokenizer.pre_tokenize_str
-        self.words = ChunkMemo(self._word, 300_000)
-        self.memo = ChunkMemo(self._chunk, 400_000)
+        self.words = ChunkMemo(self._word)
+        self.memo = ChunkMemo(self._chunk, 2 * MEMO_BYTES)
 
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token, given in the alphabet of byte letters."""

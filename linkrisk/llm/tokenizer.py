@@ -20,10 +20,12 @@ import pyarrow.compute as pc
 from linkrisk.llm.common import worker_memo
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
-#: Chunks and pre-tokens kept per worker and their longest length: at most about 120 MB.
-MEMO_ENTRIES, PIECE_ENTRIES, MEMO_CHARS = 300_000, 300_000, 40
+#: Bytes of chunks and pre-tokens, with their ids, kept per worker, and the longest kept.
+MEMO_BYTES, MEMO_CHARS = 40_000_000, 40
+#: What an entry takes beside its characters and ids: two object headers and a slot of the table.
+ENTRY_BYTES = 190
 #: Bytes of text that are split into chunks at once.
-PART_BYTES = 16_000_000
+PART_BYTES = 6_000_000
 #: What the word tokenizer's file names as its steps.
 _STEPS = ["NFC", "Replace", "Lowercase"]
 _PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -90,16 +92,17 @@ def common_pieces(chunk: str) -> list[str] | None:
 
 
 class ChunkMemo(dict):
-    """chunk -> value; misses are computed, and stored while there is room."""
+    """chunk -> value; misses are computed, and stored while there is room for their bytes."""
 
-    def __init__(self, compute: Callable[[str], bytes], entries: int = MEMO_ENTRIES, chars: int = MEMO_CHARS):
+    def __init__(self, compute: Callable[[str], bytes], room: int = MEMO_BYTES, chars: int = MEMO_CHARS):
         super().__init__()
-        self._compute, self._entries, self._chars = compute, entries, chars
+        self._compute, self._room, self._chars = compute, room, chars
 
     def __missing__(self, chunk: str) -> bytes:
         value = self._compute(chunk)
-        if len(chunk) <= self._chars and len(self) < self._entries:
+        if self._room > 0 and len(chunk) <= self._chars:
             self[chunk] = value
+            self._room -= ENTRY_BYTES + len(chunk) + len(value)
         return value
 
 
@@ -114,17 +117,25 @@ class TextEncoder:
         self.tok = open_tokenizer(name)
         self.model = self.tok.model
         self.by_chunk = drops_space(name)
-        self.pieces = ChunkMemo(self._piece, PIECE_ENTRIES)
         self.memo = ChunkMemo(self._chunk)
 
     def _piece(self, piece: str) -> bytes:
         return packed([t.id for t in self.model.tokenize(piece)])
 
     def _chunk(self, chunk: str) -> bytes:
-        pieces = common_pieces(chunk) if len(chunk) <= MEMO_CHARS else None
-        if pieces is None:
-            return np.array(self.tok.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
-        return self.pieces[pieces[0]] if len(pieces) == 1 else b"".join([self.pieces[p] for p in pieces])
+        if len(chunk) <= MEMO_CHARS:
+            if chunk.isascii():
+                if chunk.isalpha():  # one pre-token, whose ids small letters decide
+                    low = chunk.lower()
+                    return self._piece(chunk) if low == chunk else self.memo[low]
+                if chunk.isprintable() and "<|" not in chunk:
+                    pieces = _COMMON_PIECES.findall(chunk.lower())
+                    if len(pieces) == 1:
+                        return self._piece(pieces[0])
+                    return b"".join([self.memo[p] for p in pieces])  # a pre-token in ASCII is a chunk of itself
+            elif (pieces := common_pieces(chunk)) is not None:
+                return b"".join([self.memo[p] if p.isascii() else self._piece(p) for p in pieces])
+        return np.array(self.tok.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
 
     def __call__(self, text: str | None) -> bytes:
         if not text:
@@ -163,10 +174,10 @@ class TextEncoder:
             pool, first = np.frombuffer(b"".join(values), "<u4"), np.cumsum(size) - size
             size = size[kind]
             ends = np.cumsum(size)
-            place = np.repeat(first[kind] - (ends - size), size)
-            place += np.arange(len(place))
+            place = np.repeat((first[kind] - (ends - size)).astype(np.int32), size)
+            place += np.arange(len(place), dtype=np.int32)
             ids, cuts = pool[place], np.concatenate([[0], ends])[offsets]
-            del place, size, ends
+            del place, size, ends, kind, values
             for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
                 yield ids[a:b].tobytes()
 
