@@ -23,9 +23,9 @@ from pyspark.sql import functions as F
 from linkrisk.llm.common import cut, text_of
 from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
-#: A length above 1/8 of a sequence is large. Group counts to try (0: best fit alone, for lengths that rounding hurts): the
-#: plan with the fewest sequences wins, the first of equals.
-LARGE_SHARE, GROUPS = 8, (12, 48, 96, 0)
+#: A length above 1/8 of a sequence is large. Group counts to try (of fewer pieces each is a group): the plan with the fewest
+#: sequences wins, the first of equals.
+LARGE_SHARE, GROUPS = 8, (12, 48, 96)
 #: Rows of one (length, bucket) at most, about; and the fewest buckets.
 BUCKET_ROWS, LEAST_BUCKETS = 1_000_000, 64
 
@@ -114,8 +114,9 @@ class Plan:
     def _grouped(self, groups: int) -> None:
         large = sorted((n for n in self.left if self.capacity // LARGE_SHARE < n < self.capacity), reverse=True)
         total = sum(self.left[n] for n in large)
-        if not groups or total < 4 * groups:
+        if not total:
             return
+        groups = min(groups, total)
         sizes: list[int] = []
         members: list[list[list[int]]] = []  # of each group: [length, count], longest first
         seen = 0
@@ -200,7 +201,8 @@ def plan(counts: dict[int, int], capacity: int) -> Plan:
 
 def token_pieces(docs: DataFrame, capacity: int, tokenizer: str = DEFAULT_TOKENIZER, end_id: int = 1) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32): each document's ids and the end id, cut only where they exceed capacity.
-    Null and empty texts are the end id alone; repeated rows are packed as often as they occur."""
+    Null and empty texts are the end id alone; a text of any length is encoded whole. Repeated rows are packed as often as
+    they occur; rows with a null doc_id are packed like any other."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, end = text_encoder(tokenizer), np.array([end_id], "<u4").tobytes()
