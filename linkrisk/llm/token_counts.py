@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import text_of
+from linkrisk.llm.common import cut, text_of
 from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 #: Lengths per block of the two-level running sums.
@@ -27,8 +27,10 @@ def encoded_lengths(docs: DataFrame, tokenizer: str = DEFAULT_TOKENIZER) -> Data
 
 
 def length_histogram(docs: DataFrame, tokenizer: str = DEFAULT_TOKENIZER) -> DataFrame:
-    """(n_tokens, n_docs): one row per length that occurs. An empty table gives no rows."""
-    return encoded_lengths(docs, tokenizer).groupBy("n_tokens").agg(F.count("*").alias("n_docs"))
+    """(n_tokens, n_docs): one row per length that occurs. An empty table gives no rows; repeated rows count as often as they
+    occur, whatever their ids (null ones too); a text of any length is encoded whole. The histogram is written, so what is
+    computed from it never encodes again."""
+    return cut(encoded_lengths(docs, tokenizer).groupBy("n_tokens").agg(F.count("*").alias("n_docs")), "length-histogram")
 
 
 def with_suffix_sums(hist: DataFrame) -> DataFrame:
@@ -60,14 +62,14 @@ def with_suffix_sums(hist: DataFrame) -> DataFrame:
 
 
 def at_limits(sums: DataFrame, limits: Iterable[int]) -> DataFrame:
-    """Totals for any context limits, from the suffix sums alone: (context_limit, docs_over, truncated_tokens)."""
-    lim = sums.sparkSession.createDataFrame([(int(x),) for x in limits], "context_limit long")
-    over = sums.select("n_tokens", "n_docs")
-    pairs = over.join(F.broadcast(lim))  # limits x lengths, both small
-    return pairs.groupBy("context_limit").agg(
-        F.sum(F.when(F.col("n_tokens") > F.col("context_limit"), F.col("n_docs")).otherwise(0)).alias("docs_over"),
-        F.sum(F.least("n_tokens", "context_limit") * F.col("n_docs")).alias("truncated_tokens"),
-    )
+    """Totals for any context limits, from the suffix sums alone: (context_limit, docs_over, truncated_tokens). One pass over
+    the histogram holds every limit's two sums."""
+    zero = F.lit(0).cast("long")
+    wanted = sorted({int(x) for x in limits})
+    over = [F.sum(F.when(F.col("n_tokens") > x, F.col("n_docs")).otherwise(0)).alias(f"over_{i}") for i, x in enumerate(wanted)]
+    kept = [F.sum(F.least(F.col("n_tokens"), F.lit(x)) * F.col("n_docs")).alias(f"kept_{i}") for i, x in enumerate(wanted)]
+    rows = [F.struct(F.lit(x).cast("long").alias("context_limit"), F.coalesce(f"over_{i}", zero).alias("docs_over"), F.coalesce(f"kept_{i}", zero).alias("truncated_tokens")) for i, x in enumerate(wanted)]
+    return sums.agg(*over, *kept).select(F.inline(F.array(*rows)))
 
 
 def quantiles(sums: DataFrame, shares: Iterable[float]) -> DataFrame:
