@@ -18,10 +18,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import fresh_path, text_of
+from linkrisk.llm.common import cut, fresh_path, text_of
 from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 MAGIC = b"LRG1"
@@ -166,7 +166,8 @@ class Block:
 
 def write_token_files(docs: DataFrame, path: str, tokenizer: str = DEFAULT_TOKENIZER, end_id: int = 1) -> None:
     """Documents in ascending doc_id (null first; equal ids by their text) to blocks below `path`, one shard per range of
-    ids. Null and empty texts are the end id alone; an empty table gives files without blocks."""
+    ids. Null and empty texts are the end id alone; a document longer than a block is one of its own; repeated rows are written
+    as often as they occur; an empty table gives files without blocks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = text_encoder(tokenizer)
@@ -197,19 +198,19 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str = DEFAULT_TOKEN
     rows.mapInArrow(run, FILE_SCHEMA).write.option("compression", "zstd").parquet(path)
 
 
-def block_starts(spark: SparkSession, path: str) -> dict[tuple[int, int], int]:
-    """Ids before each block: the files' index, one entry per block of about a million ids."""
-    rows = spark.read.schema(FILE_SCHEMA).parquet(path).select("shard", "block", "n_ids").collect()
-    out, total = {}, 0
-    for r in sorted(rows, key=lambda r: (r["shard"], r["block"])):
-        out[r["shard"], r["block"]] = total
-        total += r["n_ids"]
-    return out
+def block_starts(spark: SparkSession, path: str) -> DataFrame:
+    """(shard, block, first): ids before each block, the files' index. Sums run inside the shards, then over the shards' totals,
+    of which there is one a partition."""
+    rows = spark.read.schema(FILE_SCHEMA).parquet(path).select("shard", "block", "n_ids")
+    above = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
+    shards = rows.groupBy("shard").agg(F.sum("n_ids").alias("n")).select("shard", F.coalesce(F.sum("n").over(above), F.lit(0)).alias("before"))
+    inside = Window.partitionBy("shard").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    blocks = rows.withColumn("within", F.coalesce(F.sum("n_ids").over(inside), F.lit(0)))
+    return blocks.join(shards, "shard").select("shard", "block", (F.col("before") + F.col("within")).alias("first"))
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of every document, from the files alone."""
-    first = block_starts(spark, path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -218,9 +219,12 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
                 data, ends = memoryview(x.ids().tobytes()), np.cumsum(x.lengths)
                 starts = ends - x.lengths
                 crc = [zlib.crc32(data[4 * s : 4 * e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(x.doc_ids, pa.int64()), pa.array(starts + first[shard, block]), pa.array(x.lengths), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
+                place = [pa.array(np.full(len(crc), v, np.int32)) for v in (shard, block)]
+                yield pa.RecordBatch.from_arrays([*place, pa.array(x.doc_ids, pa.int64()), pa.array(starts), pa.array(x.lengths), pa.array(crc, pa.int64())], ["shard", "block", "doc_id", "within", "n_tokens", "ids_crc32"])
 
-    return spark.read.schema(FILE_SCHEMA).parquet(path).select("shard", "block", "payload").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    docs = spark.read.schema(FILE_SCHEMA).parquet(path).select("shard", "block", "payload").mapInArrow(run, "shard int, block int, doc_id long, within long, n_tokens long, ids_crc32 long")
+    index = cut(block_starts(spark, path), "block-starts")  # small files, so the planner sees their size
+    return docs.join(index, ["shard", "block"]).select("doc_id", (F.col("first") + F.col("within")).alias("start"), "n_tokens", "ids_crc32")
 
 
 def document_ids(spark: SparkSession, path: str, doc_id: int, start: int = 0, stop: int | None = None) -> list[int]:
