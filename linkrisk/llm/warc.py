@@ -30,7 +30,8 @@ REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-dig
 RECORD_END = "\r\n\r\n"
 #: A payload that more than this share of all rows have is joined by broadcast; there can be no more of them than its inverse.
 HOT_SHARE = 1 / 256
-RECORDS_PER_FILE = 1000
+#: Bytes of records after which a WARC file is closed; a longer record has a file of its own. A file is read as a whole.
+FILE_BYTES = 16_000_000
 PAGE_SCHEMA = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, uri string, date string"
 
 
@@ -167,23 +168,38 @@ def mark_revisits(pages: DataFrame) -> DataFrame:
     return usual.unionByName(rows.join(F.broadcast(hot), "sha")).drop("sha")
 
 
-def write_warc(pages: DataFrame, path: str, captured: str = "20240101000000") -> None:
-    """A WARC record for each page (null html: empty), converted from an ARC file of each batch, versions in turn."""
+def _rolled(rows: Iterator[tuple[int, list]], limit: int) -> Iterator[list]:
+    """Runs of (size, row) whose sizes add up to the limit at most; a larger one alone."""
+    held, size = [], 0
+    for n, row in rows:
+        if held and size + n > limit:
+            yield held
+            held, size = [], 0
+        held.append(row)
+        size += n
+    if held:
+        yield held
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for i, b in enumerate(batches):
-            ids, keeps = b.column(0).to_pylist(), b.column(3).to_pylist()
 
-            def documents(b: pa.RecordBatch = b) -> Iterator[tuple[str, bytes]]:
-                for url, html in zip(b.column(1), b.column(2), strict=True):
-                    body = html.as_py().encode()
-                    yield url.as_py(), b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(body) + body
+def write_warc(pages: DataFrame, path: str, captured: str = "20240101000000", file_bytes: int = FILE_BYTES) -> None:
+    """A WARC record for each page (null html: empty), converted from ARC files of bounded size, versions in turn. Each WARC file
+    comes from one ARC file, so pages of any size never add up in a task."""
+
+    def pages_of(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, tuple]]:
+        for b in batches:
+            for d, url, html, keep in zip(*(b.column(i) for i in range(4)), strict=True):
+                body = html.as_py().encode()
+                content = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(body) + body
+                yield len(content), (d.as_py(), url.as_py(), content, keep.as_py())
 
-            out = [serialise(convert(arc, d, k, k is not None and k != d)) for arc, d, k in zip(read_arc(write_arc(documents(), 1 + i % 2, captured)), ids, keeps, strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], ["record"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for i, some in enumerate(_rolled(pages_of(batches), file_bytes)):
+            arc = read_arc(write_arc([(url, content) for _, url, content, _ in some], 1 + i % 2, captured))
+            out = [serialise(convert(a, d, k, k is not None and k != d)) for a, (d, _, _, k) in zip(arc, some, strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array([RECORD_END.encode().join(out)], pa.binary())], ["records"])
 
-    records = mark_revisits(pages).select("page_id", "url", "html", "keep").mapInArrow(run, "record binary")
-    records.select(F.col("record").cast("string")).write.option("lineSep", RECORD_END).option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
+    records = mark_revisits(pages).select("page_id", "url", "html", "keep").mapInArrow(run, "records binary")
+    records.select(F.col("records").cast("string")).write.option("lineSep", RECORD_END).option("maxRecordsPerFile", 1).text(path)
 
 
 def read_archives(spark: SparkSession, path: str) -> DataFrame:
