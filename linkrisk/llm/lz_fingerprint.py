@@ -152,8 +152,9 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
     """(doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next).
 
     The edited text ends in the start of the next document by doc_id (equal ids: by text; the last one's next is the first; a
-    lone document is its own next) in place of its last quarter. Rows with a null doc_id have no place in the order and are
-    left out."""
+    lone document is its own next) in place of its last quarter. Rows with a null doc_id have no place in the order: they come
+    back with their fingerprint and nulls for what needs a next document. A text of any length is parsed whole; time and
+    memory grow with its length."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = Fingerprinter()
@@ -190,5 +191,5 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
                 yield emit()
         yield emit()
 
-    present = docs.where(F.col("doc_id").isNotNull())
-    return by_neighbour(present).mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    ordered = by_neighbour(docs.where(F.col("doc_id").isNotNull())).mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    return ordered.unionByName(fingerprint_documents(docs.where(F.col("doc_id").isNull())), allowMissingColumns=True).select(*ordered.columns)
