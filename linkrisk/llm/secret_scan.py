@@ -1,8 +1,8 @@
 """Secret scans with DataFrame functions only.
 
 Patterned secrets (assignments, access keys, long hexadecimal runs) are found by regular expression. Candidate strings are
-then judged by Shannon entropy in a sliding window, per character class: the sum of c*log2(c) over the window's counts is
-changed by the character that leaves and the one that comes. An allow-list suppresses what only looks random.
+then judged by Shannon entropy in a sliding window, per character class: the counts of the window's characters, and the sum of
+c*log2(c) over them, are changed by the character that leaves and the one that comes. An allow-list suppresses what only looks random.
 
 Positions come from cutting the text at the matches: the pieces between them and the matches themselves, in turn, make up the
 whole text, so their lengths add up to the starts. Cheap tests keep texts without a trace of a pattern away from that.
@@ -10,7 +10,9 @@ whole text, so their lengths add up to the starts. Cheap tests keep texts withou
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
+from math import log2
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -26,6 +28,8 @@ PATTERNS = {
 KEYWORDS = ["password", "passwd", "secret", "token", "apikey", "api_key"]
 #: Candidates for the entropy test, the window, and the least bits a character by class.
 CANDIDATE, WINDOW = r"[A-Za-z0-9+/_=-]{20,}", 20
+#: Characters of candidates; their counts in a window, which fit 5 bits each, share whole numbers.
+ALPHABET, PER_WORD = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-", 12
 CLASSES = {"entropy_hex": (r"^[0-9A-Fa-f]+$", 3.0), "entropy_base64": (r"", 3.8)}
 #: Never secrets by entropy alone: what has no digit, UUIDs, dates with or without a time, paths and compound words (letters,
 #: then digits, between separators), well-known examples and what consists of fillers alone. All hold for whole candidates;
@@ -42,20 +46,42 @@ KINDS = [*PATTERNS, *CLASSES]
 _SPAN = "array<struct<start:int,rank:int,kind:string,end:int,value:string>>"
 
 
+def bound(value: Column, use: Callable[[Column], Column]) -> Column:
+    """use(value) with the value computed once, however often it is named there."""
+    return F.transform(F.array(value), use)[0]
+
+
+def running(values: Column, plus: Callable[[Column, Column], Column]) -> Column:
+    """For each int of an array, all before it put together by `plus` (from 0 on). Runs inside blocks of about the root of the
+    array's size, then over the blocks' totals, as an array grown by one is copied whole."""
+    none = F.array().cast("array<int>")
+    begin = F.struct(F.lit(0).alias("total"), none.alias("before"))
+
+    def step(acc: Column, x: Column) -> Column:
+        return F.struct(plus(acc["total"], x).alias("total"), F.concat(acc["before"], F.array(acc["total"])).alias("before"))
+
+    def blocks(v: Column) -> Column:
+        side = F.ceil(F.sqrt(F.size(v))).cast("int")
+        return F.transform(F.sequence(F.lit(0), side - 1), lambda i: F.aggregate(F.slice(v, i * side + 1, side), begin, step))
+
+    def whole(parts: Column) -> Column:
+        heads = F.aggregate(F.transform(parts, lambda p: p["total"]), begin, step, lambda acc: acc["before"])
+        return F.flatten(F.zip_with(parts, heads, lambda p, h: F.transform(p["before"], lambda x: plus(h, x))))
+
+    return bound(values, lambda v: F.when(F.size(v) == 0, none).otherwise(bound(blocks(v), whole)))
+
+
 def located(text: Column, pattern: str) -> Column:
     """array<struct<start, end, value>> of the leftmost non-overlapping matches, in code points, end exclusive."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.transform(F.split(text, pattern, -1), F.length)
-    pairs = F.zip_with(gaps, found, lambda g, m: F.struct(g.alias("gap"), m.alias("value")))
-    none = F.array().cast("array<struct<start:int,end:int,value:string>>")
-    begin = F.struct(F.lit(0).alias("at"), none.alias("out"))
+    pairs = F.filter(F.zip_with(gaps, found, lambda g, m: F.struct(g.alias("gap"), m.alias("value"))), lambda p: p["value"].isNotNull())
 
-    def add(acc: Column, p: Column) -> Column:
-        start = acc["at"] + p["gap"]
-        end = start + F.length(p["value"])
-        return F.when(p["value"].isNull(), acc).otherwise(F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), p["value"].alias("value")))).alias("out")))
+    def placed(p: Column) -> Column:
+        before = running(F.transform(p, lambda x: x["gap"] + F.length(x["value"])), lambda a, b: a + b)
+        return F.zip_with(p, before, lambda x, b: F.struct((b + x["gap"]).alias("start"), (b + x["gap"] + F.length(x["value"])).alias("end"), x["value"].alias("value")))
 
-    return F.aggregate(pairs, begin, add, lambda acc: acc["out"])
+    return bound(pairs, placed)
 
 
 def _kept(text: Column, kind: str) -> Column:
@@ -76,33 +102,47 @@ def base_spans(text: Column) -> Column:
     return F.array_sort(F.concat(*[F.when(traces[k], _named(_kept(text, k), k)).otherwise(none) for k in PATTERNS]))
 
 
-def _weight(k: Column) -> Column:
-    return F.when(k > 1, k * F.log2(k)).otherwise(F.lit(0.0))
+def window_entropy(value: Column) -> Column:
+    """The highest entropy, in bits a character, of any window; a shorter string is one window. The counts of the window's
+    characters are carried along, 5 bits each in a few whole numbers: the character that leaves and the one that comes
+    change theirs and the sum, so time grows with the string's length alone. Characters that no candidate has count as one."""
 
+    def spot(c: Column) -> Column:
+        slot = F.call_function("instr", F.lit(ALPHABET), c)  # 0: none of them
+        return F.struct((slot / PER_WORD).cast("int").alias("word"), (slot % PER_WORD * 5).alias("shift"))
 
-def window_entropy(value: Column) -> Column:
-    """The highest entropy, in bits a character, of any window; a shorter string is one window. The string is split once, so
-    time grows with its length alone."""
-    return F.transform(F.array(F.split(value, "")), _most_bits)[0]
+    return bound(F.transform(F.split(value, ""), spot), _most_bits)
+
+
+def _most_bits(spots: Column) -> Column:
+    width = F.least(F.lit(WINDOW), F.size(spots))
+    words = range(len(ALPHABET) // PER_WORD + 1)
+    weights = F.array(*[F.lit(k * log2(k) if k > 1 else 0.0) for k in range(WINDOW + 1)])
 
+    def weight(k: Column) -> Column:
+        return F.element_at(weights, k + 1)
 
-def _most_bits(chars: Column) -> Column:
-    n = F.size(chars)
-    width = F.least(F.lit(WINDOW), n)
-    first = F.slice(chars, F.lit(1), width)
-    start = F.aggregate(F.array_distinct(first), F.lit(0.0), lambda s, c: s + _weight(F.size(F.filter(first, lambda x: x == c))))
+    def change(c: Column, i: Column) -> Column:  # the character that comes, and the one that leaves
+        return F.struct(c.alias("new"), F.element_at(spots, F.greatest(i - width + 1, F.lit(1))).alias("old"), (i >= width).alias("full"), (i >= width - 1).alias("whole"))
 
-    def step(acc: Column, i: Column) -> Column:  # the window before ends at i - 1
-        window = F.slice(chars, i - width, width)
-        out, new = F.element_at(chars, i - width), F.element_at(chars, i)
-        a = F.size(F.filter(window, lambda x: x == out))
-        b = F.size(F.filter(window, lambda x: x == new)) - F.when(out == new, 1).otherwise(0)
-        s = acc["s"] - _weight(a) + _weight(a - 1) - _weight(b) + _weight(b + 1)
-        return F.struct(s.alias("s"), F.least(acc["least"], s).alias("least"))
+    def held(acc: Column, at: Column) -> Column:
+        word = reduce(lambda rest, k: F.when(at["word"] == k, acc[f"c{k}"]).otherwise(rest), words, F.lit(0).cast("long"))
+        return F.call_function("shiftright", word, at["shift"]).bitwiseAND(31).cast("int")
 
-    later = F.when(n > width, F.sequence(width + 1, n)).otherwise(F.array().cast("array<int>"))
-    least = F.aggregate(later, F.struct(start.alias("s"), start.alias("least")), step, lambda acc: acc["least"])
-    return F.log2(width) - least / width
+    def one(at: Column, k: int) -> Column:
+        return F.when(at["word"] == k, F.call_function("shiftleft", F.lit(1).cast("long"), at["shift"])).otherwise(F.lit(0).cast("long"))
+
+    def step(acc: Column, x: Column) -> Column:
+        new, old, full = x["new"], x["old"], x["full"]
+        a = held(acc, old)
+        b = held(acc, new) - F.when(full & (old == new), 1).otherwise(0)
+        s = acc["s"] + F.when(full, weight(a - 1) - weight(a)).otherwise(0.0) + weight(b + 1) - weight(b)
+        least = F.when(x["whole"], F.least(acc["least"], s)).otherwise(acc["least"])
+        counts = [(acc[f"c{k}"] + one(new, k) - F.when(full, one(old, k)).otherwise(F.lit(0).cast("long"))).alias(f"c{k}") for k in words]
+        return F.struct(s.alias("s"), least.alias("least"), *counts)
+
+    begin = F.struct(F.lit(0.0).alias("s"), F.lit(float("inf")).alias("least"), *[F.lit(0).cast("long").alias(f"c{k}") for k in words])
+    return F.log2(width) - F.aggregate(F.transform(spots, change), begin, step, lambda acc: acc["least"]) / width
 
 
 def entropy_spans(text: Column) -> Column:
@@ -126,14 +166,21 @@ def entropy_spans(text: Column) -> Column:
 
 
 def all_spans(base: Column, entropy: Column) -> Column:
-    """Base spans and those found by entropy that lie wholly inside none of them, by start and kind."""
-    fresh = F.filter(entropy, lambda e: ~F.exists(base, lambda b: (b["start"] <= e["start"]) & (e["end"] <= b["end"])))
-    return F.array_sort(F.concat(base, fresh))
+    """Base spans and those found by entropy that lie wholly inside none of them, by start and kind. In that order a span lies
+    inside a base span if the largest end of the base spans before it is no less than its own."""
+
+    def merged(spans: Column) -> Column:
+        reach = running(F.transform(spans, lambda s: F.when(s["rank"] < len(PATTERNS), s["end"]).otherwise(0)), F.greatest)
+        marked = F.zip_with(spans, reach, lambda s, r: F.struct(s.alias("span"), ((s["rank"] < len(PATTERNS)) | (r < s["end"])).alias("kept")))
+        return F.transform(F.filter(marked, lambda m: m["kept"]), lambda m: m["span"])
+
+    return F.when(F.size(entropy) == 0, base).otherwise(bound(F.array_sort(F.concat(base, entropy)), merged))
 
 
 def find_secrets(docs: DataFrame) -> DataFrame:
     """(doc_id, text, base, spans): the spans of every whole text (null counts as empty); other columns are not read.
-    Repeated rows are scanned as often as they occur, an empty table gives no rows."""
+    Repeated rows are scanned as often as they occur, a null doc_id stays null, an empty table gives no rows. A text of any
+    length is scanned whole, in time that grows with its length and, a little faster than in proportion, with its matches."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text"))
     return rows.withColumn("base", base_spans(F.col("text"))).withColumn("spans", all_spans(F.col("base"), entropy_spans(F.col("text"))))
 
@@ -155,13 +202,13 @@ def span_digests(docs: DataFrame) -> DataFrame:
 def redacted(text: Column, spans: Column, mark: str = "[SECRET]") -> Column:
     """The text with every span, or run of overlapping spans, replaced by a mark."""
 
-    def step(acc: Column, s: Column) -> Column:
-        fresh = s["start"] >= acc["at"]
-        piece = F.concat(text.substr(acc["at"] + 1, s["start"] - acc["at"]), F.lit(mark))
-        return F.struct(F.when(fresh, F.concat(acc["out"], piece)).otherwise(acc["out"]).alias("out"), F.greatest(acc["at"], s["end"]).alias("at"))
+    def cut(spans: Column) -> Column:
+        reach = running(F.transform(spans, lambda s: s["end"]), F.greatest)
+        pieces = F.zip_with(spans, reach, lambda s, r: F.when(s["start"] >= r, F.concat(text.substr(r + 1, s["start"] - r), F.lit(mark))).otherwise(""))
+        last = F.array_max(F.transform(spans, lambda s: s["end"]))
+        return F.concat(F.array_join(pieces, ""), text.substr(last + 1, F.length(text)))
 
-    done = F.aggregate(spans, F.struct(F.lit("").alias("out"), F.lit(0).alias("at")), step, lambda acc: F.concat(acc["out"], text.substr(acc["at"] + 1, F.length(text))))
-    return F.when(F.size(spans) > 0, done).otherwise(text)
+    return F.when(F.size(spans) > 0, bound(spans, cut)).otherwise(text)
 
 
 def redact_documents(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:

@@ -359,6 +359,72 @@ def test_secrets_longer_than_their_pattern(spark):
     assert [clean[i] for i in range(len(cases))] == [t for _, t in cases.values()]
 
 
+def entropy_of(value, width=20):
+    width = min(width, len(value))
+    windows = (collections.Counter(value[i : i + width]).values() for i in range(len(value) - width + 1))
+    return max(-sum(c / width * np.log2(c / width) for c in counts) for counts in windows)
+
+
+def test_entropy_windows_against_brute_force(spark):
+    draw = np.random.default_rng(5)
+    letters = np.array(list(secret_scan.ALPHABET))
+    values = ["".join(draw.choice(letters[: int(draw.integers(1, len(letters) + 1))], int(draw.integers(1, 200)))) for _ in range(150)]
+    values += ["_" * 40, "A" * 20 + "b" * 20, secret_scan.ALPHABET * 3, "a"]
+    df = spark.createDataFrame(list(enumerate(values)), "i int, v string")
+    got = {r["i"]: r["e"] for r in df.select("i", secret_scan.window_entropy(F.col("v")).alias("e")).collect()}
+    assert got == {i: pytest.approx(entropy_of(v), abs=1e-9) for i, v in enumerate(values)}
+
+
+def brute_spans(text):
+    """All spans by a plain reading of the rules, one candidate at a time."""
+    base = [(m.start(), 0, m.end()) for m in re.finditer(secret_scan.PATTERNS["assign"][0], text, re.A) if len(m[2]) >= 8]
+    base += [(m.start(), 1, m.end()) for m in re.finditer("AKIA[A-Z0-9]+", text) if len(m[0]) >= 16]
+    base += [(m.start(), 2, m.end()) for m in re.finditer("[0-9a-f]+", text) if len(m[0]) >= 32]
+    more = []
+    for m in re.finditer(secret_scan.CANDIDATE, text):
+        hexadecimal = re.fullmatch("[0-9A-Fa-f]+", m[0])
+        if any(re.search(p, m[0]) for p in secret_scan.ALLOWED) or any(a <= m.start() and m.end() <= b for a, _, b in base):
+            continue
+        if entropy_of(m[0]) >= (3.0 if hexadecimal else 3.8):
+            more.append((m.start(), 3 if hexadecimal else 4, m.end()))
+    return ",".join(f"{secret_scan.KINDS[k]}:{a}:{b}" for a, k, b in sorted(base + more))
+
+
+def test_all_spans_against_brute_force(spark):
+    draw = np.random.default_rng(6)
+    letters = np.array(list(secret_scan.ALPHABET))
+
+    def word():
+        kind = draw.integers(0, 7)
+        n = int(draw.integers(4, 60))
+        if kind == 0:
+            return "".join(draw.choice(list("0123456789abcdef"), n))
+        if kind == 1:
+            return "AKIA" + "".join(draw.choice(list("ABCDEFGHXYZ0123456789/"), n))
+        if kind == 2:
+            return "api_key = '" + "".join(draw.choice(letters, n)) + "'"
+        return "".join(draw.choice(letters, n)) if kind < 5 else "wörd😀"
+
+    values = [" ".join(word() for _ in range(int(draw.integers(0, 12)))) for _ in range(120)]
+    values.append(" ".join(word() for _ in range(3000)))
+    df = spark.createDataFrame(list(enumerate(values)), "doc_id long, text string")
+    got = {r["doc_id"]: r["spans"] for r in secret_scan.span_digests(df).collect()}
+    assert got == {i: brute_spans(v) for i, v in enumerate(values)}
+    clean = {r["doc_id"]: r["text"] for r in secret_scan.redact_documents(df).collect()}
+    for i, v in enumerate(values):
+        out, at = [], 0
+        for a, b in sorted((int(s.split(":")[1]), int(s.split(":")[2])) for s in brute_spans(v).split(",") if s):
+            out.append(v[at:a] + "[SECRET]" if a >= at else "")
+            at = max(at, b)
+        assert clean[i] == "".join(out) + v[at:]
+
+
+def test_very_long_texts_of_secrets(spark):
+    text = "a token=abcdefgh1234 k3x9Q7z1m5V8b2n6C4t0 ok " * 20_000
+    row = secret_scan.span_digests(spark.createDataFrame([(None, text)], "doc_id long, text string")).first()
+    assert row["doc_id"] is None and row["n_assign"] == 20_000 and row["spans"].count("entropy_base64") == 20_000
+
+
 def test_token_files(spark, docs, rows, empty, tmp_path):
     got = collections.Counter((r["doc_id"], r["start"], r["n_tokens"], r["ids_crc32"]) for r in token_files.round_trip(docs).collect())
     want, at = collections.Counter(), 0
