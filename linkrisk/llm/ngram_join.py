@@ -1,16 +1,20 @@
-"""Exact Jaccard join of documents on sets of word n-grams, up to connected components.
-
-1. Every document's set becomes sorted 64-bit hashes; equal sets are one from here on.
-2. Sets are banded by size. Two sets that link differ in few elements, so where the hashes are dealt over many parts they agree
-   in some parts wholly: a part's digest is a signature. Sets with a signature in common are tied to the least of them
-   (first within a batch, then everywhere), which makes clusters that no link leaves.
-3. A cluster is a tile: its texts meet in one task, where hashed bitmap signatures bound each overlap from above by bit
-   counts, and what passes is decided by intersecting the sorted arrays. Pairs that are connected already are skipped. A
-   large cluster is dealt over several tiles that each hold its leader; sets that its leader does not reach are then held
-   against all the cluster's tiles.
-
-No pair list is ever made, and no step depends on how often a set or signature occurs. Texts are always joined by a shuffle, so
-that a plan that works on a little data is the plan for much.
+"""Jaccard join of documents on sets of word n-grams, up to connected components.
+
+1. Every document's set becomes sorted 64-bit hashes; equal sets (128-bit digests) are one from here on.
+2. Two sets that link differ in few elements, so where the hashes are dealt over many parts they agree in some parts wholly: a
+   part's digest is a signature. A set that shares no signature with another has no link, with odds below 1e-9 for a pair
+   at the threshold; all later steps are exact. Most sets end here.
+3. Each set is held against the one set that it shares most signatures with, in tiles of a leader and some followers. Links
+   found make the first components; nothing is concluded from a shared signature alone.
+4. Elements are ordered by how many sets have them, rarest first. Sets that link share one of their first elements (so many
+   that the rest is too small for the overlap), so templates, which are common by nature, bring nobody together. Sets that share
+   such an element and are not connected yet form places.
+5. A place is cut into blocks by bands of set size, and blocks of its lesser components meet all blocks of the same and the
+   next bands in tiles. In a tile hashed bitmap signatures bound each overlap from above by bit counts, and what
+   passes is decided by intersecting the sorted arrays. Pairs that are connected already are skipped.
+
+No pair list is ever made, and no step depends on how often a set, signature or element occurs. Sets are always joined by a
+shuffle, so that a plan that works on a little data is the plan for much.
 """
 
 from __future__ import annotations
@@ -21,15 +25,17 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkrisk.llm.common import cut, free_name, text_of
 from linkrisk.llm.components import connected_components
 from linkrisk.llm.tokenizer import texts
 
-#: Sets in a tile.
-TILE = 384
+#: Sets of a block in a tile; followers that meet their leader in one tile.
+TILE, FOLLOWERS = 256, 64
+#: An element in more than this share of all (element, set) rows is joined by broadcast; there are no more than its inverse.
+HOT_SHARE = 1 / 65536
 #: Texts whose entries are held at once.
 BATCH = 2500
 #: Parts, over all rounds, in which a set is dealt at least.
@@ -104,13 +110,26 @@ class Threshold:
 
         return sorted({own(size), own(size * self.den // self.num)})
 
+    def band(self, n: Column) -> Column:
+        """Number of the band of a set's size: of two sets that link, the bands are the same or next to each other."""
+        return F.floor(F.ln(n) / (1.000001 * float(np.log(self.den / self.num)))).cast("int")
+
+    def first(self, n: Column) -> Column:
+        """How many of a set's elements, in any common order, must hold one of another set that it links with."""
+        return n - F.floor((n * self.num + (self.den - 1)) / self.den) + 1
+
     def overlap(self, a: np.ndarray | int, b: np.ndarray | int) -> np.ndarray | int:
         """The least intersection with which sets of these sizes link."""
         return -(-self.num * (a + b) // (self.num + self.den))
 
 
-def set_id(hashes: np.ndarray) -> int:
-    return xxhash.xxh3_64_intdigest(hashes.tobytes()) - (1 << 63)
+def set_id(hashes: np.ndarray) -> bytes:
+    return xxhash.xxh3_128_digest(hashes.tobytes())
+
+
+def short_key(own: bytes) -> int:
+    """The first half of a set's id, for the steps that only look for candidates."""
+    return int.from_bytes(own[:8], "big", signed=True)
 
 
 def signatures(hashes: np.ndarray, t: Threshold) -> np.ndarray:
@@ -132,15 +151,19 @@ def signatures(hashes: np.ndarray, t: Threshold) -> np.ndarray:
 
 
 def document_sets(docs: DataFrame, n: int) -> DataFrame:
-    """(doc_id, n_shingles, set_id)."""
+    """(doc_id, n_shingles, set_id, key)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles = Shingler(n)
         for b in batches:
-            sets = [shingles(t or "") for t in texts(b.column(1))]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(map(len, sets), pa.int64()), pa.array(map(set_id, sets), pa.int64())], ["doc_id", "n_shingles", "set_id"])
+            size, ids = [], []
+            for t in texts(b.column(1)):
+                h = shingles(t or "")
+                size.append(len(h))
+                ids.append(set_id(h))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(size, pa.int64()), pa.array(ids, pa.binary()), pa.array(map(short_key, ids), pa.int64())], ["doc_id", "n_shingles", "set_id", "key"])
 
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(run, "doc_id long, n_shingles long, set_id long")
+    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(run, "doc_id long, n_shingles long, set_id binary, key long")
 
 
 def _stars(keys: np.ndarray, sets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -154,7 +177,9 @@ def _stars(keys: np.ndarray, sets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
-    """(a, b): sets that share a signature, tied to the least one; each set has at most one tie for a signature."""
+    """(a, b, n): keys of sets that share a signature, tied to the least one, and by how many signatures. Keys are 64 bits: two
+    sets with one key are taken for one here, and told apart by what follows."""
+
     def tie_batch(out: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(out), -1, np.int32)), pa.array(out[:, 0]), pa.array(out[:, 1]), pa.nulls(len(out), pa.binary())], ["bucket", "a", "b", "entries"])
 
@@ -168,7 +193,7 @@ def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
                     continue
                 seen.add(own)
                 keys.append(signatures(h, t))
-                sets.append(np.full(len(keys[-1]), own, np.int64))
+                sets.append(np.full(len(keys[-1]), short_key(own), np.int64))
             if not keys:
                 continue
             key, least, tied = _stars(np.concatenate(keys), np.concatenate(sets))
@@ -216,7 +241,7 @@ def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
 
     dealt = docs.select(text_of().alias("text")).mapInArrow(deal, "bucket int, a long, b long, entries binary")
     spread = F.when(F.col("bucket") < 0, F.pmod(F.xxhash64("a", "b"), F.lit(buckets))).otherwise(0)
-    return dealt.repartition("bucket", spread).sortWithinPartitions("bucket").mapInArrow(meet, "a long, b long").distinct()
+    return dealt.repartition("bucket", spread).sortWithinPartitions("bucket").mapInArrow(meet, "a long, b long").groupBy("a", "b").agg(F.count("*").alias("n"))
 
 
 def _parts(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -266,58 +291,132 @@ class Tile:
                 if int((b[at] == a).sum()) >= least:
                     self.join(i, j)
 
-    def all_pairs(self) -> None:
-        for i in range(len(self.sets) - 1):
-            rest = np.arange(i + 1, len(self.sets))
-            mine = self.find(i)
-            self.compare(i, rest[[self.find(int(j)) != mine for j in rest]])
 
-
-def _decide(rows: DataFrame, n: int, t: Threshold) -> DataFrame:
-    """(set_id, root) from tiles of (cluster, tile, set_id, label, fixed, text). Sets of one label are connected beforehand;
-    where a tile has fixed sets, only those are held against the others. The root is a label, the cluster's own where it is
-    connected to that."""
+def _decide(rows: DataFrame, t: Threshold) -> DataFrame:
+    """(a, b): labels that links connect, from tiles of (place, tile, set_id, label, fixed, hashes). Sets of one label are
+    connected beforehand; fixed sets are held against all others of their tile."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles = Shingler(n)
         now, held = None, []
 
         def out() -> pa.RecordBatch:
-            ids, labels, fixed, sets = zip(*held, strict=True)
+            labels, fixed, sets = zip(*held, strict=True)
+            held.clear()
             tile = Tile(list(sets), t)
-            first: dict[int, int] = {}
+            first: dict[bytes, int] = {}
             for i, x in enumerate(labels):
                 tile.join(first.setdefault(x, i), i)
-            if any(fixed):
-                rest = np.arange(len(ids))
-                for i in np.flatnonzero(fixed).tolist():
-                    mine = tile.find(i)
-                    tile.compare(i, rest[[tile.find(int(j)) != mine for j in rest]])
-            else:
-                tile.all_pairs()
-            roots = [tile.find(i) for i in range(len(ids))]
-            best: dict[int, int] = {}
-            for i, r in enumerate(roots):
-                if r not in best or (labels[i] != now[0], labels[i]) < (best[r] != now[0], best[r]):
-                    best[r] = labels[i]
-            held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(labels, pa.int64()), pa.array([best[r] for r in roots], pa.int64())], ["set_id", "label", "root"])
-
-        for b in batches:
-            cols = [b.column(i).to_pylist() for i in range(5)]
-            for cluster, no, own, label, fixed, text in zip(*cols, texts(b.column(5)), strict=True):
-                if (cluster, no) != now:
+            for i in np.flatnonzero(fixed).tolist():
+                mine = tile.find(i)
+                tile.compare(i, np.array([j for j in range(len(sets)) if tile.find(j) != mine], np.int64))
+            ties = {(labels[tile.find(i)], x) for i, x in enumerate(labels)}
+            a, b = zip(*sorted(p for p in ties if p[0] != p[1])) if any(p[0] != p[1] for p in ties) else ((), ())
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
+
+        for batch in batches:
+            cols = [batch.column(i).to_pylist() for i in range(4)]
+            for place, no, label, fixed, hashes in zip(*cols, batch.column(4), strict=True):
+                if (place, no) != now:
                     if held:
                         yield out()
-                    now = (cluster, no)
-                hashes = shingles(text)
-                if set_id(hashes) == own:  # another text under the same doc_id is not this set
-                    held.append((own, label, fixed, hashes))
+                    now = (place, no)
+                held.append((label, fixed, np.asarray(hashes.values.to_numpy()).view(np.uint64)))
         if held:
             yield out()
 
-    rows = rows.select("cluster", "tile", "set_id", "label", "fixed", "text")
-    return rows.repartition("cluster", "tile").sortWithinPartitions("cluster", "tile", "set_id").mapInArrow(run, "set_id long, label long, root long")
+    rows = rows.select("place", "tile", "label", "fixed", "hashes")
+    return rows.repartition("place", "tile").sortWithinPartitions("place", "tile").mapInArrow(run, "a binary, b binary").distinct()
+
+
+def _joined(labels: DataFrame, links: DataFrame) -> DataFrame:
+    """(set_id, label) after links (a, b) between labels."""
+    over = cut(connected_components(links), "label-components").select(F.col("node").alias("label"), F.col("component").alias("over"))
+    return cut(labels.join(over, "label", "left").select("set_id", F.coalesce("over", "label").alias("label")), "set-labels")
+
+
+def candidate_sets(docs: DataFrame, sets: DataFrame, tied: DataFrame, n: int) -> DataFrame:
+    """(set_id, key, n, hashes) of the sets that share a signature, or their key, with another."""
+    ends = tied.select(F.col("a").alias("key")).union(tied.select(F.col("b").alias("key"))).union(sets.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")).distinct()
+    picked = cut(sets.join(ends, "key", "left_semi").select("rep", "set_id", "key"), "picked-sets")
+    some = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text")).join(picked.hint("merge"), "rep").select("set_id", "key", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingles = Shingler(n)
+        for b in batches:
+            keep, sizes, hashes = [], [], []
+            for i, (own, text) in enumerate(zip(b.column(0).to_pylist(), texts(b.column(2)), strict=True)):
+                h = shingles(text)
+                if set_id(h) == own:  # another text under the same doc_id is not this set
+                    keep.append(i)
+                    sizes.append(len(h))
+                    hashes.append(h.view(np.int64))
+            ends = np.cumsum([0, *sizes])
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(hashes) if hashes else np.zeros(0, np.int64)))
+            at = pa.array(keep, pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(sizes, pa.int64()), lists], ["set_id", "key", "n", "hashes"])
+
+    found = cut(some.mapInArrow(run, "set_id binary, key long, n long, hashes array<long>"), "candidate-sets")
+    if found.count() > picked.count():  # rows that repeat a doc_id and its text
+        found = cut(found.dropDuplicates(["set_id"]), "candidate-sets")
+    return found
+
+
+def leader_links(sets: DataFrame, tied: DataFrame, t: Threshold) -> DataFrame:
+    """(a, b): links of sets with the one that they share most signatures with."""
+    best = tied.groupBy("b").agg(F.max_by("a", F.struct("n", -F.col("a"))).alias("a"))
+    named = best.join(sets.select("set_id", F.col("key").alias("b")), "b").join(sets.select(F.col("set_id").alias("place"), F.col("key").alias("a")), "a")
+    pairs = cut(named.where("place <> set_id").select("place", "set_id"), "followers")
+    tiles = cut(pairs.groupBy("place").agg(F.ceil(F.count("*") / FOLLOWERS).alias("tiles")), "leaders")
+    own = pairs.join(tiles, "place").select("place", F.pmod(F.xxhash64("set_id"), F.col("tiles")).cast("string").alias("tile"), "set_id", F.lit(False).alias("fixed"))
+    lead = tiles.select("place", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1).cast("array<string>")).alias("tile"), F.col("place").alias("set_id"), F.lit(True).alias("fixed"))
+    rows = sets.select("set_id", "hashes").join(own.unionByName(lead).hint("merge"), "set_id")
+    return _decide(rows.withColumn("label", F.col("set_id")), t)
+
+
+def first_elements(sets: DataFrame, t: Threshold) -> DataFrame:
+    """(h, set_id, n): the elements, rarest first, of which sets that link share one; those that only one set has are counted
+    but not listed."""
+    each = sets.select("set_id", "n", F.explode("hashes").alias("h"))
+    shared = cut(each.groupBy("h").agg(F.count("*").alias("df")).where("df > 1"), "shared-elements")
+    limit = max(1.0, (sets.agg(F.sum("n")).first()[0] or 0) * HOT_SHARE)
+    usual = each.join(shared.where(F.col("df") <= limit).hint("merge"), "h")
+    common = each.join(F.broadcast(shared.where(F.col("df") > limit)), "h")
+    rows = usual.unionByName(common)
+    whole, order = Window.partitionBy("set_id"), Window.partitionBy("set_id").orderBy("df", "h")
+    ranked = rows.withColumn("alone", F.col("n") - F.count("*").over(whole)).withColumn("r", F.row_number().over(order))
+    return ranked.where(F.col("alone") + F.col("r") <= t.first(F.col("n"))).select("h", "set_id", "n")
+
+
+def open_places(sets: DataFrame, labels: DataFrame, t: Threshold) -> DataFrame:
+    """(place, set_id, n, label): sets of different labels that first elements bring together."""
+    first = cut(first_elements(sets, t).join(labels, "set_id"), "first-elements")
+    several = first.groupBy("h").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("set_id").alias("least")).where("lo <> hi").select("h", "least")
+    met = cut(first.join(several, "h").select("least", "set_id", "n", "label").distinct(), "open-elements")
+    places = connected_components(met.select(F.col("least").alias("a"), F.col("set_id").alias("b")))
+    return met.select("set_id", "n", "label").distinct().join(places.select(F.col("node").alias("set_id"), F.col("component").alias("place")), "set_id")
+
+
+def block_links(sets: DataFrame, places: DataFrame, t: Threshold) -> DataFrame:
+    """(a, b): links between sets of different labels in a place. All but the place's largest label are held against all."""
+    by_label = places.groupBy("place", "label").agg(F.count("*").alias("c"))
+    main = by_label.groupBy("place").agg(F.max_by("label", F.struct("c", "label")).alias("main"))
+    members = cut(places.join(main, "place").select("place", "set_id", "label", t.band(F.col("n")).alias("band"), (F.col("label") != F.col("main")).alias("lesser")), "place-members")
+    blocks = members.groupBy("place", "band").agg(F.ceil(F.count("*") / TILE).alias("all"), F.ceil(F.count_if("lesser") / TILE).alias("some"))
+    blocks = cut(blocks.withColumnRenamed("band", "other"), "place-blocks")
+    near = members.withColumn("other", F.explode(F.sequence(F.col("band") - 1, F.col("band") + 1))).join(blocks, ["place", "other"])
+    zero = F.lit(0).cast("long")
+
+    def upto(n: str) -> Column:
+        return F.when(F.col(n) > 0, F.sequence(zero, F.col(n) - 1))  # null: no rows
+
+    lesser = near.where("lesser").select("place", "set_id", "label", "band", "other", F.explode(upto("all")).alias("their"))
+    lesser = lesser.join(blocks.select("place", F.col("other").alias("band"), "some"), ["place", "band"]).withColumn("own", F.pmod(F.xxhash64("set_id", F.lit(7)), F.col("some")))
+    fixed = lesser.select("place", "set_id", "label", F.concat_ws(":", "band", "own", "other", "their").alias("tile"), F.lit(True).alias("fixed"))
+    rest = near.select("place", "set_id", "label", "band", "other", F.explode(upto("some")).alias("their"))
+    rest = rest.join(blocks.select("place", F.col("other").alias("band"), "all"), ["place", "band"]).withColumn("own", F.pmod(F.xxhash64("set_id"), F.col("all")))
+    rest = rest.select("place", "set_id", "label", F.concat_ws(":", "other", "their", "band", "own").alias("tile"), F.lit(False).alias("fixed"))
+    both = fixed.unionByName(rest).groupBy("place", "tile", "set_id", "label").agg(F.max("fixed").alias("fixed"))
+    return _decide(sets.select("set_id", "hashes").join(both.hint("merge"), "set_id"), t)
 
 
 def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFrame:
@@ -326,33 +425,12 @@ def set_roots(docs: DataFrame, sets: DataFrame, n: int, t: Threshold) -> DataFra
     total = sets.agg(F.sum("n_shingles")).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // 4_000_000))
     tied = cut(ties(docs, n, t, buckets), "ties")
-    clusters = cut(connected_components(tied).select(F.col("node").alias("set_id"), F.col("component").alias("cluster")), "clusters")
-    sizes = cut(clusters.groupBy("cluster").agg(F.count("*").alias("size")), "cluster-sizes")
-    members = clusters.join(sizes, "cluster").join(sets.select("set_id", "rep"), "set_id").withColumn("tiles", F.ceil(F.col("size") / TILE))
-    own = F.pmod(F.xxhash64("set_id"), F.col("tiles"))
-    leader = (F.col("set_id") == F.col("cluster")) & (F.col("tiles") > 1)
-    members = cut(members.withColumn("own", own).withColumn("leader", leader), "members")
-    all_texts = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text"))
-    text = cut(all_texts.join(members.select("rep", "set_id").hint("merge"), "rep").select("set_id", "text"), "member-texts")
-    first = members.withColumn("tile", F.explode(F.when(F.col("leader"), F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)).otherwise(F.array("own"))))
-    rows = text.join(first.hint("merge"), "set_id").select("cluster", "tile", "set_id", F.col("set_id").alias("label"), F.lit(False).alias("fixed"), "text")
-    labels = cut(_decide(rows, n, t).select("set_id", "root"), "labels")
-    big = members.where("tiles > 1 and not leader")
-    known = labels.join(big.select("set_id", "cluster", "tiles", "own"), "set_id")
-    astray = cut(known.where("root <> cluster"), "astray")
-    if not astray.limit(1).count():
-        return labels.distinct()
-    left = astray.groupBy("cluster").agg(F.count("*").alias("n_astray"))
-    blocks = cut(left.select("cluster", F.ceil(F.col("n_astray") / TILE).alias("blocks")), "astray-blocks")
-    fixed = astray.join(blocks, "cluster").withColumn("block", F.pmod(F.xxhash64("set_id", F.lit(7)), F.col("blocks")))
-    fixed = fixed.select("cluster", "set_id", "root", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1), lambda c: F.col("block") * F.col("tiles") + c)).alias("tile"), F.lit(True).alias("fixed"))
-    rest = known.join(blocks, "cluster")
-    rest = rest.select("cluster", "set_id", "root", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda k: k * F.col("tiles") + F.col("own"))).alias("tile"), F.lit(False).alias("fixed"))
-    both = fixed.unionByName(rest).groupBy("cluster", "tile", "set_id", "root").agg(F.max("fixed").alias("fixed"))
-    rows = text.join(both.hint("merge"), "set_id").select("cluster", "tile", "set_id", F.col("root").alias("label"), "fixed", "text")
-    more = _decide(rows, n, t).where("label <> root").select(F.col("label").alias("a"), F.col("root").alias("b")).distinct()
-    joined = cut(connected_components(cut(more, "late-links")).select(F.col("node").alias("root"), F.col("component").alias("over")), "late-roots")
-    return labels.distinct().join(joined, "root", "left").select("set_id", F.coalesce("over", "root").alias("root"))
+    some = candidate_sets(docs, sets, tied, n)
+    labels = _joined(some.select("set_id", F.col("set_id").alias("label")), cut(leader_links(some, tied, t), "leader-links"))
+    places = cut(open_places(some, labels, t), "places")
+    if places.limit(1).count():
+        labels = _joined(labels, cut(block_links(some, places, t), "block-links"))
+    return labels.withColumnRenamed("label", "root")
 
 
 def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
@@ -360,10 +438,11 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     component_id is the least doc_id that links reach.
 
     Null and empty texts, and texts without words, have no shingles and no links. Equal texts are linked. A row without
-    doc_id has a null component. Repeated rows come back as often as they occur."""
+    doc_id has a null component. Repeated rows come back as often as they occur. A text of any length is one set of all its
+    shingles. A link found is a link; one at the threshold is missed with odds below 1e-9, one above it with lower ones."""
     t = Threshold(num, den)
     each = cut(document_sets(docs, n), "document-sets")
-    sets = cut(each.where("n_shingles > 0 and doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles")), "sets")
+    sets = cut(each.where("n_shingles > 0 and doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("key").alias("key")), "sets")
     roots = cut(set_roots(docs, sets, n, t), "roots")
     owned = cut(sets.join(roots, "set_id", "left").select("set_id", "rep", F.coalesce("root", "set_id").alias("root")), "owned")
     least = cut(owned.groupBy("root").agg(F.min("rep").alias("component_id")), "components")
