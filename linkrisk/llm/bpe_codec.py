@@ -71,7 +71,7 @@ class Codec:
         self.names = [names.get(i, "").encode() for i in range(max(names) + 1)]
         self.normalise, self.split = self.tok.normalizer.normalize_str, self.tok.pre_tokenizer.pre_tokenize_str
         self.words = ChunkMemo(self._word)
-        self.memo = ChunkMemo(self._chunk, 2 * MEMO_BYTES)
+        self.memo = ChunkMemo(self._chunk, MEMO_BYTES)
 
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token, given in the alphabet of byte letters."""

@@ -21,11 +21,11 @@ from linkrisk.llm.common import worker_memo
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
 #: Bytes of chunks and pre-tokens, with their ids, kept per worker, and the longest kept.
-MEMO_BYTES, MEMO_CHARS = 40_000_000, 40
+MEMO_BYTES, MEMO_CHARS = 60_000_000, 40
 #: What an entry takes beside its characters and ids: two object headers and a slot of the table.
 ENTRY_BYTES = 190
 #: Bytes of text that are split into chunks at once.
-PART_BYTES = 6_000_000
+PART_BYTES = 8_000_000
 #: What the word tokenizer's file names as its steps.
 _STEPS = ["NFC", "Replace", "Lowercase"]
 _PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"

@@ -278,6 +278,32 @@ def test_ngram_join(spark, docs, empty, monkeypatch, n, num, tile):
     assert {r["component_id"] for r in ngram_join.jaccard_components(lost).collect()} == {None} and ngram_join.one_of_each(lost).count() == 2
 
 
+def test_templates_bring_nobody_together(spark, monkeypatch):
+    """Pages that share half of their words and link with nothing are dealt to tiles in proportion to their number."""
+    rng = np.random.default_rng(3)
+    words = [f"t{i}" for i in range(5000)]
+    head = [str(w) for w in rng.choice(words, 150)]
+    pages = [(i, " ".join([*head, *map(str, rng.choice(words, 150))])) for i in range(1200)]
+    pages += [(5000 + i, " ".join([*head, *pages[i][1].split()[150:295], f"x{i}"])) for i in range(40)]
+    dealt = []
+    decide = ngram_join._decide
+    monkeypatch.setattr(ngram_join, "_decide", lambda rows, t: (dealt.append(rows.count()), decide(rows, t))[1])
+    df = spark.createDataFrame(pages, "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.jaccard_components(df, 4, 85, 100).collect()}
+    assert got == {d: d - 5000 if d >= 5000 else d for d, _ in pages}
+    assert sum(dealt) <= 3 * len(pages)
+
+
+def test_sets_with_one_key_are_told_apart(spark, monkeypatch):
+    monkeypatch.setattr(ngram_join, "short_key", lambda own: own[0] % 3)
+    rows = [(i, " ".join(f"{'ab'[i % 2]}{k}" for k in range(40 + i // 8))) for i in range(24)]
+    label, _ = brute_components(rows, 4, 85, 100)
+    sets = ngram_join.document_sets(spark.createDataFrame(rows, "doc_id long, text string"), 4)
+    assert sets.select("key").distinct().count() <= 3
+    got = ngram_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), 4, 85, 100).collect()
+    assert {r["doc_id"]: r["component_id"] for r in got} == label
+
+
 def test_signatures_meet_at_the_threshold():
     rng = np.random.default_rng(9)
     for num, den in ((85, 100), (80, 100)):
