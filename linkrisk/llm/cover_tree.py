@@ -1,7 +1,7 @@
 """Exact near-duplicate vectors by dual traversal of cover trees.
 
 Unit vectors are compared by Euclidean distance, of which the cosine threshold is a fixed value. The top of the tree is built
-from a bounded sample of vectors: every vector goes to its nearest top node, whose covering radius is then measured over all
+from a sample of vectors, which grows with a power of their number: every vector goes to its nearest top node, whose covering radius is then measured over all
 its vectors. Pairs of top nodes that lie further apart than both radii and the threshold hold no link. The rest are tiles;
 in a tile each side gets a tree of its own, nested levels whose radii halve, and pairs of nodes are pruned (or counted
 as a whole, where all their vectors must link) by the same bounds before single vectors are compared in double precision.
@@ -21,12 +21,15 @@ from pyspark.sql import functions as F
 from linkrisk.llm.common import cut
 from linkrisk.llm.components import connected_components
 
-#: Vectors sampled for the top, top nodes, vectors in a block (least, most) and in a leaf, children of a node.
-SAMPLE, TOP, BLOCK_RANGE, LEAF, FAN = 4096, 1024, (512, 8192), 64, 32
-#: A small node is not split if that leaves radii above this share of its own; pairs of nodes looked at together.
-WORTH, SMALL, FRONT = 0.8, 1024, 1 << 15
-#: Slack of the bounds against rounding; pairs within it are always compared.
-SLACK = 1e-9
+#: Top nodes: this many, or a power of the number of vectors where that is more; vectors sampled for each of them.
+TOP, TOP_POWER, SAMPLE = 1024, 0.4, 4
+#: Vectors in a block (least, most; what one task holds of a side) and in a leaf; vectors to a child, at least, on average.
+BLOCK_RANGE, LEAF, SHARE = (512, 8192), 64, 16
+#: Pairs of nodes looked at together.
+FRONT = 1 << 15
+#: Slack of the bounds against rounding; pairs within it are always compared. A distance is the root of a difference that is
+#: right to some 1e-16, so near 0 it is right to some 1e-8.
+SLACK = 1e-7
 
 
 def unit(vectors: np.ndarray) -> np.ndarray:
@@ -50,7 +53,10 @@ def spread_out(x: np.ndarray, most: int, radius: float) -> tuple[np.ndarray, np.
 
 
 class CoverTree:
-    """Nodes in one array each: centre, covering radius, children (a range of nodes) and vectors (a range of `order`)."""
+    """Nodes in one array each: centre, covering radius, children (a range of nodes) and vectors (a range of `order`).
+
+    Levels halve: the children of a node of scale s lie further than s/2 apart and cover all its vectors within s/2. Where that
+    takes more than one child for SHARE vectors the node is a leaf, whose vectors are compared directly."""
 
     def __init__(self, x: np.ndarray):
         self.x, self.order = x, np.arange(len(x))
@@ -64,8 +70,8 @@ class CoverTree:
             while scale / 2 >= radius[node] and scale > 1e-6:
                 scale /= 2
             rows = self.order[lo:hi].copy()
-            centres, near, gap = spread_out(x[rows], FAN, scale / 2)
-            if len(centres) < 2 or (hi - lo <= SMALL and gap.max() > WORTH * radius[node]):
+            centres, near, gap = spread_out(x[rows], max(2, (hi - lo) // SHARE), scale / 2)
+            if len(centres) < 2 or gap.max() > scale / 2:
                 continue
             by = np.argsort(near, kind="stable")
             self.order[lo:hi] = rows[by]
@@ -186,7 +192,9 @@ class Links:
 
 def clean(vectors: DataFrame) -> DataFrame:
     """(vec_id, embedding) of the vectors that can link; repeated vec_ids are one vector, the least of theirs."""
-    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).where("vec_id is not null and embedding is not null")
+    kind = vectors.schema["embedding"].dataType.simpleString()
+    kind = kind if kind == "array<float>" else "array<double>"  # floats travel as floats
+    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast(kind).alias("embedding")).where("vec_id is not null and embedding is not null")
     finite = F.forall("embedding", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
     some = F.exists("embedding", lambda x: x != 0)
     return v.groupBy("vec_id").agg(F.min("embedding").alias("embedding")).where((F.size("embedding") > 0) & finite & some)
@@ -200,10 +208,13 @@ def _matrix(column: pa.Array) -> np.ndarray:
 
 def _of_dimension(v: DataFrame, n: int, cosine: float) -> DataFrame:
     """(vec_id, n_links, tie): partial counts and ties from each tile, for vectors of one dimension."""
-    sample = [r["embedding"] for r in v.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("embedding").collect()]
+    most = max(TOP, int(n**TOP_POWER))
+    sample = [r["embedding"] for r in v.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE * most).select("embedding").collect()]
     block = int(np.clip(-(-n // 16), *BLOCK_RANGE))
     s = unit(np.array(sample, np.float64))
-    tops = s[spread_out(s, int(np.clip(n // (2 * block), 1, TOP)), 0.0)[0]]
+    tops = s[spread_out(s, int(np.clip(n // (2 * block), 1, most)), 0.0)[0]]
+    kind = v.schema["embedding"].dataType.simpleString()
+    reach = float(np.sqrt(2 - 2 * cosine))
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -213,7 +224,7 @@ def _of_dimension(v: DataFrame, n: int, cosine: float) -> DataFrame:
                 gap = np.sqrt(np.maximum(0, 2 - 2 * near[np.arange(len(top)), top]))
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(top), pa.array(gap)], ["vec_id", "embedding", "top", "gap"])
 
-    placed = cut(v.mapInArrow(assign, "vec_id long, embedding array<double>, top long, gap double"), "placed-vectors")
+    placed = cut(v.mapInArrow(assign, f"vec_id long, embedding {kind}, top long, gap double"), "placed-vectors")
     stats = placed.groupBy("top").agg(F.count("*").alias("n"), F.max("gap").alias("radius")).collect()  # one row per top node
     radius, chunks = np.zeros(len(tops)), np.zeros(len(tops), np.int64)
     for r in stats:
@@ -221,24 +232,29 @@ def _of_dimension(v: DataFrame, n: int, cosine: float) -> DataFrame:
     first = np.cumsum(chunks) - chunks
     total = int(chunks.sum())
     gap = np.sqrt(np.maximum(0, 2 - 2 * tops @ tops.T))
-    near = gap <= radius[:, None] + radius[None, :] + np.sqrt(2 - 2 * cosine) + SLACK
+    near = gap <= radius[:, None] + radius[None, :] + reach + SLACK
     near &= (chunks > 0)[:, None] & (chunks > 0)[None, :]
+    blocks = [np.arange(first[j], first[j] + chunks[j]) for j in range(len(tops))]
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        partners = [np.concatenate([np.arange(first[j], first[j] + chunks[j]) for j in np.flatnonzero(near[i])] or [np.zeros(0, np.int64)]) for i in range(len(tops))]
         for b in batches:
             if not len(b):
                 continue
             top, salt = b.column(2).to_numpy(), b.column(3).to_numpy()
             own = first[top] + salt % chunks[top]
-            each = [partners[i] for i in top]
-            rows = np.repeat(np.arange(len(b)), [len(x) for x in each])
-            other, mine = np.concatenate(each), own[rows]
-            tile = np.minimum(mine, other) * total + np.maximum(mine, other)
-            for at in range(0, len(rows), 20_000):
-                some = slice(at, at + 20_000)
-                take = pa.array(rows[some])
-                yield pa.RecordBatch.from_arrays([pa.array(tile[some]), pa.array(mine[some]), b.column(0).take(take), b.column(1).take(take)], ["tile", "block", "vec_id", "embedding"])
+            for at in range(0, len(b), 1000):  # a vector goes where its own distance leaves room for a link
+                some = slice(at, at + 1000)
+                far = np.sqrt(np.maximum(0, 2 - 2 * (unit(_matrix(b.column(1).slice(at, 1000))) @ tops.T)))
+                close = near[top[some]] & (far <= radius + reach + SLACK)
+                close[np.arange(len(close)), top[some]] = True
+                each = [np.concatenate([blocks[j] for j in np.flatnonzero(row)]) for row in close]
+                rows = at + np.repeat(np.arange(len(each)), [len(x) for x in each])
+                other, mine = np.concatenate(each), own[rows]
+                tile = np.minimum(mine, other) * total + np.maximum(mine, other)
+                for lo in range(0, len(rows), 20_000):
+                    part = slice(lo, lo + 20_000)
+                    take = pa.array(rows[part])
+                    yield pa.RecordBatch.from_arrays([pa.array(tile[part]), pa.array(mine[part]), b.column(0).take(take), b.column(1).take(take)], ["tile", "block", "vec_id", "embedding"])
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, held = None, []
@@ -278,8 +294,7 @@ def _of_dimension(v: DataFrame, n: int, cosine: float) -> DataFrame:
             yield from out()
 
     salted = placed.select("vec_id", "embedding", "top", F.pmod(F.xxhash64("vec_id"), F.lit(1 << 30)).alias("salt"))
-    # Floats travel as floats: what is a float in the table is cast back without loss.
-    dealt = salted.mapInArrow(deal, "tile long, block long, vec_id long, embedding array<double>")
+    dealt = salted.mapInArrow(deal, f"tile long, block long, vec_id long, embedding {kind}")
     return dealt.repartition("tile").sortWithinPartitions("tile", "block", "vec_id").mapInArrow(decide, "vec_id long, n_links long, tie long")
 
 

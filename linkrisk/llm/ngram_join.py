@@ -33,7 +33,7 @@ from linkrisk.llm.components import connected_components
 from linkrisk.llm.tokenizer import texts
 
 #: Sets of a block in a tile; followers that meet their leader in one tile.
-TILE, FOLLOWERS = 256, 64
+TILE, FOLLOWERS = 128, 64
 #: An element in more than this share of all (element, set) rows is joined by broadcast; there are no more than its inverse.
 HOT_SHARE = 1 / 65536
 #: Texts whose entries are held at once.

@@ -533,6 +533,49 @@ def test_dual_traversal_prunes_and_counts_whole_nodes():
     assert (links.count[0] == 199).all() and sum(seen) < len(x) ** 2 / 8
 
 
+def test_cover_tree_levels_halve():
+    rng = np.random.default_rng(8)
+    middle = cover_tree.unit(rng.normal(size=(12, 16)))
+    x = cover_tree.unit(np.concatenate([np.repeat(middle, 150, axis=0) + rng.normal(scale=s, size=(1800, 16)) for s in (0.02, 0.002)]))
+    tree = cover_tree.CoverTree(x)
+    scale = {0: 2.0}
+    assert (tree.child[:, 1] > 0).sum() > 10
+    for node in range(len(tree.centre)):
+        lo, hi = tree.span[node]
+        away = np.sqrt(np.maximum(0, 2 - 2 * x[tree.order[lo:hi]] @ x[tree.centre[node]]))
+        assert away.max() <= tree.radius[node] + 1e-7
+        first, last = tree.child[node]
+        if last:
+            s = scale[node]
+            while s / 2 >= tree.radius[node]:
+                s /= 2
+            kids = np.arange(first, last)
+            scale |= {int(k): s / 2 for k in kids}
+            assert (tree.radius[kids] <= s / 2 + 1e-7).all()  # covering
+            apart = np.sqrt(np.maximum(0, 2 - 2 * x[tree.centre[kids]] @ x[tree.centre[kids]].T))
+            assert (apart[~np.eye(len(kids), dtype=bool)] > s / 2 - 1e-7).all()  # separation
+            assert sorted(np.concatenate([tree.order[slice(*tree.span[k])] for k in kids])) == sorted(tree.order[lo:hi])
+
+
+def test_bounds_leave_room_for_rounding():
+    """Distances near 0 are wrong by some 1e-8, and pairs that close to the threshold are still decided in double precision."""
+    rng = np.random.default_rng(4)
+    base = cover_tree.unit(rng.normal(size=(1, 64)))
+    other = cover_tree.unit(rng.normal(size=(1, 64)))
+    other = cover_tree.unit(other - (other @ base.T) * base)
+    x = []
+    for k in range(600):
+        c = 0.9 + (k - 300) * 1e-16 * 10 ** (k % 9)
+        x += [base[0] + rng.normal(scale=1e-9, size=64), c * base[0] + np.sqrt(1 - c * c) * other[0]]
+    x = cover_tree.unit(np.array(x))
+    tree = cover_tree.CoverTree(x)
+    links = cover_tree.Links(tree, tree, 0.9)
+    want = x @ x.T
+    near = (want >= 0.9) & ~np.eye(len(x), dtype=bool)
+    unsure = (abs(want - 0.9) < 1e-14).sum(axis=1)  # summation order decides these
+    assert (abs(links.count[0] - near.sum(axis=1)) <= unsure).all()
+
+
 def test_components(spark):
     rng = np.random.default_rng(4)
     edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (180, 2))] + [(i, i + 1) for i in range(1000, 1060)] + [(5000, 5000)]
