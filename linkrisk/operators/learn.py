@@ -3,7 +3,7 @@ and parameter mixing where the samples exceed one task."""
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -62,11 +62,16 @@ def hash_bucket(n: int, seed: int = 7, node: str = "node") -> Column:
     return F.pmod(F.conv(F.substring(order_key(seed, node), 1, 8), 16, 10).cast("long"), F.lit(n))
 
 
+#: Rows that one task fits exactly; beyond them the caller asks for parameter mixing.
+MOST_ROWS = 5_000_000
+
+
 def samples(df: DataFrame, k: int = 5, seed: int = 7, features: Iterable[str] = FEATURES) -> DataFrame:
-    """SAMPLE(node, ord, fold, y, x) from rows with features and y."""
+    """SAMPLE(node, ord, fold, y, x) from rows with features and y, and with a fold if that is given already."""
     features = tuple(features)
     assert_no_leak(features)
-    return df.select("node", order_key(seed).alias("ord"), hash_bucket(k, seed + 1).cast("int").alias("fold"), F.col("y").cast("int").alias("y"), F.array(*[F.col(c).cast("double") for c in features]).alias("x"))
+    fold = F.col("fold") if "fold" in df.columns else hash_bucket(k, seed + 1)
+    return df.select("node", order_key(seed).alias("ord"), fold.cast("int").alias("fold"), F.col("y").cast("int").alias("y"), F.array(*[F.col(c).cast("double") for c in features]).alias("x"))
 
 
 def exact_folds(df: DataFrame, k: int = 5, seed: int = 7) -> DataFrame:
@@ -97,25 +102,31 @@ def _masks(configs: Iterable[LearnerConfig], features: tuple[str, ...]) -> dict[
 MODEL = "config string, fold int, w array<double>, n_updates long, n_samples long"
 
 
-def fit_folds(sample: DataFrame, configs: list[LearnerConfig], folds: int, features: tuple[str, ...] = FEATURES) -> DataFrame:
+def fit_folds(sample: DataFrame, configs: list[LearnerConfig], folds: int, features: tuple[str, ...] = FEATURES, most_rows: int = MOST_ROWS) -> DataFrame:
     """MODEL(config, fold, w, n_updates, n_samples): one exact fit for each configuration and test fold, all in one job; masked
-    features have weight 0."""
+    features have weight 0. A sample goes to the tasks of the other folds, each of which fits all configurations; where a task
+    would get more than most_rows it raises an error that names fit_mixed."""
     masks = _masks(configs, features)
-    grid = sample.sparkSession.createDataFrame([(c.name, f) for c in configs for f in range(folds)], "config string, test int")
-    train = sample.join(F.broadcast(grid), F.col("fold") != F.col("test")).select("config", F.col("test").alias("fold"), "ord", "y", "x")
+    tests = F.explode(F.filter(F.array(*[F.lit(f) for f in range(folds)]), lambda f: f != F.col("fold")))
+    train = sample.select(tests.alias("test"), "ord", "y", "x")
 
     def fit(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        c, mask = masks[key[0]]
+        if len(rows) > most_rows:
+            raise ValueError(f"{len(rows)} samples in one fit: use fit_mixed")
         rows = rows.sort_values("ord", kind="stable")
-        x = np.stack(rows["x"].to_numpy())[:, mask]
-        if c.bias:
-            x = np.hstack([x, np.ones((len(x), 1))])
-        w, n = pa_epochs(x, rows["y"].to_numpy(float), c.algo, c.c, c.epochs, c.seed)
-        full = np.zeros(len(features) + c.bias)
-        full[[*mask, *([len(features)] if c.bias else [])]] = w
-        return pd.DataFrame({"config": [key[0]], "fold": [int(key[1])], "w": [full.tolist()], "n_updates": [n], "n_samples": [len(rows)]})
+        whole, y = np.stack(rows["x"].to_numpy()), rows["y"].to_numpy(float)
+        out = []
+        for name, (c, mask) in masks.items():
+            x = whole[:, mask]
+            if c.bias:
+                x = np.hstack([x, np.ones((len(x), 1))])
+            w, n = pa_epochs(x, y, c.algo, c.c, c.epochs, c.seed)
+            full = np.zeros(len(features) + c.bias)
+            full[[*mask, *([len(features)] if c.bias else [])]] = w
+            out.append((name, int(key[0]), full.tolist(), n, len(rows)))
+        return pd.DataFrame(out, columns=["config", "fold", "w", "n_updates", "n_samples"])
 
-    return train.groupBy("config", "fold").applyInPandas(fit, MODEL)
+    return train.groupBy("test").applyInPandas(fit, MODEL)
 
 
 def margin(w: Column, x: Column) -> Column:
@@ -133,11 +144,18 @@ def score(sample: DataFrame, models: DataFrame, held_out: bool = True) -> DataFr
 
 
 def cross_validate(df: DataFrame, configs: list[LearnerConfig], k: int = 5, seed: int = 7, features: tuple[str, ...] = FEATURES) -> DataFrame:
-    """METRIC(config, fold, tp, fp, fn, tn, precision, recall, f1)."""
-    s = cut(samples(df, k, seed, features), "samples")
+    """METRIC(config, fold, tp, fp, fn, tn, precision, recall, f1) over folds of equal size."""
+    s = cut(samples(exact_folds(df, k, seed + 1), k, seed, features), "samples")
     return metrics.confusion(score(s, cut(fit_folds(s, configs, k, features), "models")), ["config", "fold"])
 
 
+def cross_validate_by(df: DataFrame, name: str, fit_one: Callable[[DataFrame], list[float]], k: int = 5, seed: int = 7, features: tuple[str, ...] = FEATURES) -> DataFrame:
+    """METRIC of a learner that makes weights from the samples outside a fold, over the same folds as cross_validate."""
+    s = cut(samples(exact_folds(df, k, seed + 1), k, seed, features), "samples")
+    models = [(name, f, fit_one(s.where(F.col("fold") != f))) for f in range(k)]
+    return metrics.confusion(score(s, s.sparkSession.createDataFrame(models, "config string, fold int, w array<double>")), ["config", "fold"])
+
+
 def grid_search(df: DataFrame, epochs: Iterable[int], cs: Iterable[float], k: int = 5) -> DataFrame:
     """(config, precision, recall, f1, pooled_f1) for every number of epochs and cap."""
     configs = [LearnerConfig(f"epochs={e},C={c:g}", "PA1", c, e) for e in epochs for c in cs]
@@ -161,7 +179,7 @@ def partial_fit(w: list[float] | None, batch: DataFrame, config: LearnerConfig,
 def fit_mixed(df: DataFrame, config: LearnerConfig, rounds: int = 10, features: tuple[str, ...] = FEATURES) -> list[float]:
     """Parameter mixing: in each round every partition runs `epochs` passes from the common weights; their mean, weighted by
     rows, is the next start. Only weights come to the driver."""
-    s = cut(samples(df, 1, config.seed, features).select("ord", "y", "x"), "samples")
+    s = cut((df if "x" in df.columns else samples(df, 1, config.seed, features)).select("ord", "y", "x"), "samples")
     w = np.zeros(len(features))
     for r in range(rounds):
         start = w
@@ -185,5 +203,5 @@ def offline_max_margin(df: DataFrame, features: tuple[str, ...] = FEATURES, reg:
     from pyspark.ml.classification import LinearSVC
     from pyspark.ml.functions import array_to_vector
 
-    rows = samples(df, 1, 7, features).select(array_to_vector("x").alias("features"), ((F.col("y") + 1) / 2).alias("label"))
+    rows = (df if "x" in df.columns else samples(df, 1, 7, features)).select(array_to_vector("x").alias("features"), ((F.col("y") + 1) / 2).alias("label"))
     return LinearSVC(regParam=reg, maxIter=50, fitIntercept=False).fit(rows).coefficients.toArray().tolist()

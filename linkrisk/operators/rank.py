@@ -68,8 +68,8 @@ def round_of(scores: DataFrame, shares: DataFrame, base: DataFrame, names: list[
 
 def _rounds(shares: DataFrame, base: DataFrame, names: list[str], config: RankConfig, trace: list | None) -> DataFrame:
     scores = base.select(*KEY, *[F.col(f"jump_{v}").alias(v) for v in names])
-    dangling = base.select(*KEY).join(shares.select("snap", F.col("src").alias("node")).distinct(), KEY, "left_anti") if config.dangling != "leak" else None
-    total = base.groupBy("snap").agg(F.count("*").alias("n_all"), *[F.sum(f"jump_{v}").alias(f"mass_{v}") for v in names]) if dangling is not None else None
+    dangling = cut(base.select(*KEY).join(shares.select("snap", F.col("src").alias("node")).distinct(), KEY, "left_anti"), "dangling") if config.dangling != "leak" else None
+    total = cut(base.groupBy("snap").agg(F.count("*").alias("n_all"), *[F.sum(f"jump_{v}").alias(f"mass_{v}") for v in names]), "jump-mass") if dangling is not None else None
     for k in range(1, config.iters + 1):
         rows, more = base, None
         if dangling is not None:
@@ -80,7 +80,7 @@ def _rounds(shares: DataFrame, base: DataFrame, names: list[str], config: RankCo
                 more[v] = F.coalesce(F.coalesce(f"lost_{v}", F.lit(0.0)) * part, F.lit(0.0))
         new = round_of(scores, shares, rows, names, config, more)
         look = config.tol is not None and k % config.check_every == 0
-        if look or k % config.cut_every == 0 or k == config.iters:
+        if look or dangling is not None or k % config.cut_every == 0 or k == config.iters:  # lost mass reads scores a second time
             new = cut(new, "scores")
         if look:
             gone = _residual(scores, new, names, config.norm)

@@ -8,7 +8,7 @@ from collections.abc import Iterable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Terms that mark a spam host, as published; and two more that the given hosts use.
+#: Terms that mark a spam host, as published, and one that the given hosts use.
 SPAM_TERMS = ("porn", "casino", "cheap", "download", "free-bets")
 
 

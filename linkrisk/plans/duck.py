@@ -44,7 +44,7 @@ def steps(graph: str) -> list[tuple[str, str]]:
         ("raw", RAW[graph]),
         ("alive", "select src node from raw where snap = 2 union select dst from raw where snap = 2"),
         ("edges", "select snap, src, dst from raw where src in (select node from alive) and dst in (select node from alive)"),
-        ("nodes", "select unnest([0, 1, 2])::int snap, node from alive"),
+        ("nodes", "select distinct snap, unnest([src, dst]) node from edges"),
         ("bad", spam),
         ("good", f"{white} except select snap, node from bad"),
         ("sizes", "select snap, count(*) n_nodes, (select count(*) from good g where g.snap = n.snap) n_white, (select count(*) from bad b where b.snap = n.snap) n_spam from nodes n group by snap"),

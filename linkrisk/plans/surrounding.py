@@ -26,7 +26,7 @@ for g in GRAPHS:
     on(g, "seeds_union", lambda w: w.seeds().select("node").distinct(), "select node from good union select node from bad", "good")
     on(g, "unreached_nodes", lambda w: w.scores().where("white = 0 and spam = 0").select("snap", "node"), "select snap, node from trust where white = 0 and spam = 0", "trust")
     on(g, "edge_scores", lambda w: w.enriched().groupBy("snap").agg(F.count("*").alias("n"), F.sum("rt_dst").alias("total")), f"select snap, count(*) n, {_r('sum(rt_dst)', 'total')} from enriched group by snap", "enriched")
-    on(g, "seed_flag", lambda w: w.nodes().join(F.broadcast(w.seeds()), ["snap", "node"], "left").groupBy("snap", F.coalesce("kind", F.lit("none")).alias("kind")).agg(F.count("*").alias("n")), "select snap, case when node in (select node from bad b where b.snap = n.snap) then 'spam' when node in (select node from good g where g.snap = n.snap) then 'white' else 'none' end kind, count(*) n from nodes n group by all", "good")
+    on(g, "seed_flag", lambda w: w.nodes().join(w.seeds(), ["snap", "node"], "left").groupBy("snap", F.coalesce("kind", F.lit("none")).alias("kind")).agg(F.count("*").alias("n")), "select snap, case when node in (select node from bad b where b.snap = n.snap) then 'spam' when node in (select node from good g where g.snap = n.snap) then 'white' else 'none' end kind, count(*) n from nodes n group by all", "good")
     on(g, "growth_full_outer", lambda w: _full_outer(w), "select coalesce(a.node, b.node) node, a.n n_before, b.n n_after from (select * from spam_out where snap = 0) a full join (select * from spam_out where snap = 1) b on a.node = b.node", "spam_out")
     on(g, "mutual_links", lambda w: w.edges().alias("a").join(w.edges().alias("b"), F.expr("a.snap = b.snap and a.src = b.dst and a.dst = b.src and a.src < a.dst")).select("a.snap", "a.src", "a.dst"), "select a.snap, a.src, a.dst from edges a join edges b on a.snap = b.snap and a.src = b.dst and a.dst = b.src and a.src < a.dst", "edges")
     on(g, "two_hop", lambda w: _two_hop(w), "select o.snap, sum(o.n * i.n)::bigint paths from (select snap, dst node, count(*) n from edges group by all) i join (select snap, src node, count(*) n from edges group by all) o on o.snap = i.snap and o.node = i.node group by o.snap", "edges")

@@ -4,6 +4,7 @@ to six places."""
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -40,6 +41,21 @@ def _r(expression: str, name: str) -> str:
     return f"round({expression}, 6) + 0.0 {name}"
 
 
+#: (interval, growth threshold): the published thresholds, and any growth at all.
+SEVERAL = tuple((t, e) for t in (0, 1) for e in (EPS[t], 1))
+KINDS = "(" + " union all ".join(f"select {t}::int t0, {e}::int eps" for t, e in SEVERAL) + ")"
+EMITTERS = f"(select k.t0 snap, k.eps, n.node from {KINDS} k join (select * from grown0 union all select * from grown1) n on n.t0 = k.t0 and n.growth >= k.eps)"
+
+
+def _stack(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+def _per_interval(w: Workspace, measure: Callable[[int, DataFrame], DataFrame]) -> DataFrame:
+    """A measure of the trust that emitters have in the first snapshot of their interval."""
+    return _stack([measure(t, w.trust().where(F.col("snap") == t).join(w.labelled(t, e).where("y = 1").select("node"), "node", "left_semi")).withColumn("eps", F.lit(e)) for t, e in SEVERAL])
+
+
 def _score(column: str) -> Callable[[Workspace], DataFrame]:
     return lambda w: w.scores().select("snap", "node", (F.col(column) * F.col("n_nodes")).alias(column))
 
@@ -69,15 +85,15 @@ for g in GRAPHS:
     on(g, "growth_classes_any", lambda w: labels.growth_table(w.labelled(0, 1).unionByName(w.labelled(1, 1))), f"select t0, count(*) filter (growth > 0) grown, count(*) filter (growth <= 0) unchanged_or_shrunk, count(*) filter (growth >= 1) emitters from {grown} group by t0")
     on(g, "emitter_link_share", lambda w: labels.emitter_link_share(w.labelled(0).unionByName(w.labelled(1))), f"select t0, {up}::bigint new_links, sum(case when growth >= {eps} then greatest(growth, 0) else 0 end)::bigint emitter_links, {_r(f'case when {up} > 0 then sum(case when growth >= {eps} then greatest(growth, 0) else 0 end) / {up} end', 'share')} from {grown} group by t0")
     on(g, "rt_histogram", lambda w: analysis.trust_histogram(w.trust()), "select snap, floor(rt + 0.5)::bigint bin, count(*) n from trust group by all", "trust")
-    on(g, "rt_histogram_emitters", lambda w: analysis.trust_histogram(w.trust().where("snap = 0").join(w.labelled(0, 1).where("y = 1").select("node"), "node", "left_semi")), "select snap, floor(rt + 0.5)::bigint bin, count(*) n from trust where snap = 0 and node in (select node from grown0 where growth >= 1) group by all")
+    on(g, "rt_histogram_emitters", lambda w: _per_interval(w, lambda t, found: analysis.trust_histogram(found)), f"select eps, snap, floor(rt + 0.5)::bigint bin, count(*) n from trust join {EMITTERS} using (snap, node) group by all")
     shares = ", ".join(_r(f"count(*) filter (rt {op} 0) / count(*)", n) for n, op in (("above", ">"), ("below", "<"), ("zero", "=")))
     on(g, "rt_shares", lambda w: analysis.trust_shares(w.trust()), f"select snap, count(*) n, {shares} from trust group by snap", "trust")
-    on(g, "rt_shares_emitters", lambda w: analysis.trust_shares(w.trust().where("snap = 0").join(w.labelled(0, 1).where("y = 1").select("node"), "node", "left_semi")), f"select snap, count(*) n, {shares} from trust where snap = 0 and node in (select node from grown0 where growth >= 1) group by snap")
+    on(g, "rt_shares_emitters", lambda w: _per_interval(w, lambda t, found: analysis.trust_shares(found)), f"select eps, snap, count(*) n, {shares} from trust join {EMITTERS} using (snap, node) group by eps, snap")
     on(g, "emitter_persistence", lambda w: labels.persistence(w.growth(0), w.growth(1)), "select count(*) n_grown, count(*) filter (b.growth = 0) kept, count(*) filter (b.growth > 0) added, count(*) filter (b.growth < 0) lost from grown0 a join grown1 b using (node) where a.growth > 0")
-    on(g, "spamout_vs_pr", lambda w: analysis.spamout_vs_pr(w.features().where("snap = 0"), w.labelled(0)), f"select case when o_s_n > 0 then floor(log2(o_s_n) + 1e-9) else -1 end::bigint spam_out_bin, floor(log2(greatest(pr * n_nodes, 1e-9)) + 1e-6)::bigint pr_bin, growth >= {EPS[0]} emitter, count(*) n from feat join grown0 using (node) where snap = 0 group by all")
-    on(g, "top_emitters", lambda w: analysis.top_emitters(w.labelled(0, 1)), "select node, growth, n_before, n_after from grown0 where growth >= 1 order by growth desc, node limit 20")
-    on(g, "cumulative_share", lambda w: analysis.cumulative_share(w.growth(0)), f"select growth, n_nodes, {_r('sum(n_nodes) over (order by growth desc) / sum(n_nodes) over ()', 'share_nodes')}, {_r('sum(growth * n_nodes) over (order by growth desc) / sum(growth * n_nodes) over ()', 'share_links')} from (select growth, count(*) n_nodes from grown0 where growth > 0 group by growth)")
-    on(g, "random_selection", lambda w: metrics.random_selection(w.labelled(0, 1)), f"select {_r('p', 'prevalence')}, round(p, 6) + 0.0 as \"precision\", 0.5::double recall, {_r('2 * p * 0.5 / (p + 0.5)', 'f1')} from (select avg(case when growth >= 1 then 1.0::double else 0 end) p from grown0)")
+    on(g, "spamout_vs_pr", lambda w: _stack([analysis.spamout_vs_pr(w.features().where(F.col("snap") == t), w.labelled(t)).withColumn("snap", F.lit(t)) for t in (0, 1)]), f"select snap, case when o_s_n > 0 then floor(log2(o_s_n) + 1e-9) else -1 end::bigint spam_out_bin, floor(log2(greatest(pr * n_nodes, 1e-9)) + 1e-6)::bigint pr_bin, growth >= {eps} emitter, count(*) n from feat f join {grown} n on n.node = f.node and n.t0 = f.snap group by all")
+    on(g, "top_emitters", lambda w: _stack([analysis.top_emitters(w.labelled(t, 1)).withColumn("t0", F.lit(t)) for t in (0, 1)]), f"select t0, node, growth, n_before, n_after from (select *, row_number() over (partition by t0 order by growth desc, node) r from {grown} where growth >= 1) where r <= 20")
+    on(g, "cumulative_share", lambda w: _stack([analysis.cumulative_share(w.growth(t)).withColumn("t0", F.lit(t)) for t in (0, 1)]), f"select t0, growth, n_nodes, {_r('sum(n_nodes) over (partition by t0 order by growth desc) / sum(n_nodes) over (partition by t0)', 'share_nodes')}, {_r('sum(growth * n_nodes) over (partition by t0 order by growth desc) / sum(growth * n_nodes) over (partition by t0)', 'share_links')} from (select t0, growth, count(*) n_nodes from {grown} where growth > 0 group by t0, growth)")
+    on(g, "random_selection", lambda w: _stack([metrics.random_selection(w.labelled(t, e)).withColumn("t0", F.lit(t)).withColumn("eps", F.lit(e)) for t, e in SEVERAL]), f"select t0, eps, {_r('p', 'prevalence')}, round(p, 6) + 0.0 as \"precision\", 0.5::double recall, {_r('2 * p * 0.5 / (p + 0.5)', 'f1')} from (select k.t0, k.eps, avg(case when growth >= k.eps then 1.0::double else 0 end) p from {KINDS} k join {grown} n on n.t0 = k.t0 group by all)")
 
 on("trade", "growth_decomposition", lambda w: labels.decomposition(w.edges(), w.trust(), 0), """select coalesce(a.src, b.src) node,
   sum(case when a.src is null then b.bad else 0 end)::bigint new_links, sum(case when b.src is null then -a.bad else 0 end)::bigint vanished_links,
@@ -86,18 +102,34 @@ on("trade", "growth_decomposition", lambda w: labels.decomposition(w.edges(), w.
   full join (select src, dst, case when rt_dst < 0 then 1 else 0 end bad from enriched where snap = 1) b on a.src = b.src and a.dst = b.dst group by all""")
 
 
-def _lambda_sweep(w: Workspace) -> DataFrame:
+def _hijacked(w: Workspace) -> DataFrame:
     e = w.table("events").where(F.dayofmonth("ts") <= 10).groupBy("user_id").agg(F.count("*").alias("n"))
     middle = e.agg(F.percentile("n", 0.5).alias("middle"))
-    truth = e.join(F.broadcast(middle)).select(F.concat(F.lit("U"), F.col("user_id").cast("string")).alias("node"), (F.col("n") >= F.col("middle")).alias("is_hijacked"))
-    return hijack.tune_lambda(w.features().where("snap = 0"), truth, k=20)
+    return e.join(F.broadcast(middle)).select(F.concat(F.lit("U"), F.col("user_id").cast("string")).alias("node"), (F.col("n") >= F.col("middle")).alias("is_hijacked"))
 
 
-on("handoff", "lambda_sweep", _lambda_sweep, """select lam, round(avg(case when is_hijacked then 1.0::double else 0 end), 6) + 0.0 as precision from (
+def _lambda_sweep(w: Workspace, k: int) -> DataFrame:
+    return hijack.tune_lambda(w.features().where("snap = 0"), _hijacked(w), k=k)
+
+
+def _hijack_chosen(w: Workspace) -> DataFrame:
+    """Hijack scores of all snapshots with the lambda whose precision is best."""
+    lam = hijack.best_lambda(_lambda_sweep(w, 20))
+    return w.features(float(lam)).where("hijack > 0").select("snap", "node", "hijack", F.lit(lam).alias("lam"))
+
+
+def _sweep_sql(k: int) -> str:
+    return f"""select lam, round(avg(case when is_hijacked then 1.0::double else 0 end), 6) + 0.0 as precision from (
   select lam, is_hijacked, row_number() over (partition by lam order by h desc, node) r from (
     select lam, node, is_hijacked, case when rt >= 0 and has_witness then o_w_sum / (o_w_n + lam::double) * (o_s_sum / (o_s_n + lam::double)) else 0 end h
     from feat join (select 'U' || user_id node, n >= median(n) over () is_hijacked from (select user_id, count(*) n from events where day(ts) <= 10 group by user_id)) using (node),
-    (select unnest(range(1, 102, 10))::int lam) where snap = 0)) where r <= 20 group by lam""", "feat")
+    (select unnest(range(1, 102, 10))::int lam) where snap = 0)) where r <= {k} group by lam"""
+
+
+for k, name in ((20, "lambda_sweep"), (200, "lambda_sweep_top200")):  # the published k, and one below the small tables' size
+    on("handoff", name, lambda w, k=k: _lambda_sweep(w, k), _sweep_sql(k), "feat")
+on("handoff", "hijack_chosen_lambda", _hijack_chosen, f"""select snap, node, {_r('o_w_sum / (o_w_n + lam::double) * (o_s_sum / (o_s_n + lam::double))', 'hijack')}, lam from feat,
+  (select lam from ({_sweep_sql(20)}) order by "precision" desc, lam limit 1) where rt >= 0 and has_witness and o_w_sum * o_s_sum > 0""", "feat")
 
 
 def _scaled_sql(graph: str) -> str:
@@ -139,18 +171,20 @@ add("transfer_t0_t1", _transfer)
 
 
 def _mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = Workspace(spark, sf_dir, "trade").training(0)
-    w = learn.fit_mixed(rows, LearnerConfig("mixed", "PA1", 0.001, 3), rounds=10)
-    model = spark.createDataFrame([("mixed", -1, w)], "config string, fold int, w array<double>")
-    return metrics.confusion(learn.score(learn.samples(rows), model, held_out=False), ["config"])
+    config = LearnerConfig("mixed", "PA1", 0.001, 3)
+    return learn.cross_validate_by(Workspace(spark, sf_dir, "trade").training(0), "mixed", lambda s: learn.fit_mixed(s, config, rounds=10))
 
 
 def _offline(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = Workspace(spark, sf_dir, "trade").training(0)
-    model = spark.createDataFrame([("offline", -1, learn.offline_max_margin(rows))], "config string, fold int, w array<double>")
-    return metrics.confusion(learn.score(learn.samples(rows), model, held_out=False), ["config"])
+    return learn.cross_validate_by(Workspace(spark, sf_dir, "trade").training(0), "offline", learn.offline_max_margin)
 
 
+#: A threshold that leaves more than 12.29 negatives to a positive, so that thinning has something to thin.
+RARE = 8
+add("cv_metrics_thinned", lambda spark, sf_dir: learn.cross_validate(learn.balance_negatives(Workspace(spark, sf_dir, "trade").training(0, RARE)), [SETTINGS[1]]))
+on("trade", "thinned_sizes", lambda w: learn.balance_negatives(w.training(0, RARE)).groupBy("y").agg(F.count("*").alias("n")), f"""select y, count(*) n from (
+  select node, case when growth >= {RARE} then 1 else -1 end y, count(*) filter (growth >= {RARE}) over () pos, count(*) filter (growth < {RARE}) over () neg from grown0)
+  where y = 1 or ('0x' || substr(md5(node || ':9'), 1, 8))::bigint % 1000000 < pos * 12.29::double / greatest(neg, 1) * 1000000 group by y""")
 add("mixed_learner_t0", _mixed)
 add("offline_max_margin_t0", _offline)
 
@@ -212,11 +246,15 @@ def _web_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 REACH = """, reach(a, b) as (select src, dst from e union select r.a, e.dst from reach r join e on e.src = r.b),
   comp as (select n.node, coalesce(min(r.b), n.node) comp from (select distinct unnest([src, dst]) node from e) n
   left join reach r on r.a = n.node and exists (select 1 from reach q where q.a = r.b and q.b = n.node) group by n.node)"""
-add("scc_sizes_knn", lambda spark, sf_dir: scc.sizes(scc.components(_knn(spark, sf_dir))).groupBy("size").agg(F.count("*").alias("n")))
+KNN_SQL = """select src, dst from (select a.vec_id src, b.vec_id dst, row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding::double[], b.embedding::double[]) desc, b.vec_id) r
+  from embeddings a join embeddings b on a.vec_id <> b.vec_id) where r <= 2"""
+add("scc_sizes_knn", lambda spark, sf_dir: scc.sizes(scc.components(_knn(spark, sf_dir))).groupBy("size").agg(F.count("*").alias("n")), "with recursive e as (" + KNN_SQL + ")" + REACH + " select size, count(*) n from (select count(*) size from comp group by comp) group by size")
 add("scc_core_web", lambda spark, sf_dir: scc.core(scc.components(_web_links(spark, sf_dir))), "with recursive base as (" + duck.query("web", "select src, dst from edges where snap = 2", "edges") + "), e as (select * from base)" + REACH + " select node from comp where comp = (select comp from comp group by comp order by count(*) desc, comp limit 1)")
 add("scc_peel_knn", lambda spark, sf_dir: scc.peel(_knn(spark, sf_dir), min_size=4).groupBy("round", "size").agg(F.countDistinct("comp").alias("n")))
-add("knn_edges", _knn, """select src, dst from (select a.vec_id src, b.vec_id dst, row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding::double[], b.embedding::double[]) desc, b.vec_id) r
-  from embeddings a join embeddings b on a.vec_id <> b.vec_id) where r <= 2""")
+add("knn_edges", _knn, KNN_SQL)
+# the paper's 100 hosts to a large component are more than the stand-in has in all
+add("spam_seeds_scc_web", lambda spark, sf_dir: Workspace(spark, sf_dir, "web").spam_by_structure(min_size=2))
+add("spam_seeds_keyword_web", lambda spark, sf_dir: seeds.by_keyword(Workspace(spark, sf_dir, "web").nodes()).select("snap", "node"), duck.query("web", "select snap, node from bad", "bad"))
 add("white_seeds_web", lambda spark, sf_dir: seeds.white_top_rank(Workspace(spark, sf_dir, "web").scores(), 20, seeds.by_suffix(Workspace(spark, sf_dir, "web").nodes().select("node").distinct(), [".org"])), duck.query("web", "select snap, node from (select snap, node, row_number() over (partition by snap order by round(pr, 15) desc, node) r from trust) where r <= 20 and node like '%.org'", "trust"))
 add("seed_normalised_trust_trade", lambda spark, sf_dir: _seed_normalised(Workspace(spark, sf_dir, "trade")), duck.query("trade", f"select snap, node, {_r('rt', 'rt')} from trust", "trust"))
 add("reach_from_seeds_trade", lambda spark, sf_dir: rank.reach(Workspace(spark, sf_dir, "trade").edges(), Workspace(spark, sf_dir, "trade").seeds().where("kind = 'white'"), 10).select("snap", "node"), duck.query("trade", "select snap, node from trust where white > 0", "trust"))
@@ -246,5 +284,32 @@ def _convergence(w: Workspace) -> DataFrame:
 
 
 on("trade", "convergence", _convergence)
-for policy in ("uniform", "jump"):
-    on("handoff", f"pagerank_dangling_{policy}", lambda w, policy=policy: rank.pagerank(w.edges(), w.nodes(), rank.RankConfig(iters=5, dangling=policy)).groupBy("snap").agg(F.sum("pr").alias("mass")), "select distinct snap, 1.0::double mass from nodes", "nodes")
+
+
+def _dangling_sql(jump: str, part: str, rounds: int = 5) -> str:
+    """Every node's score after some rounds in which dangling nodes give theirs away."""
+    steps = [f"q0 as (select snap, node, {jump}::double v from jumps)"]
+    for k in range(1, rounds + 1):
+        steps.append(f"""l{k} as (select snap, sum(case when (snap, node) in (select snap, src from edges) then 0 else v end) lost, sum(j0) mass from q{k - 1} join (select snap, node, {jump}::double j0 from jumps) using (snap, node) group by snap),
+q{k} as (select j.snap, j.node, {duck.ALPHA} * (coalesce(sum(q.v * share), 0) + any_value(lost * {part})) + {1 - duck.ALPHA} * any_value({jump}) v
+  from jumps j join l{k} l on l.snap = j.snap join sizes z on z.snap = j.snap left join shares s on s.snap = j.snap and s.dst = j.node left join q{k - 1} q on q.snap = s.snap and q.node = s.src group by j.snap, j.node)""")
+    return duck.query("handoff", f"select snap, node, {_r('v * n_nodes', 'score')} from q{rounds} join sizes using (snap)", "shares").replace("\nselect snap, node, round", ",\n" + ",\n".join(steps) + "\nselect snap, node, round")
+
+
+def _sized(w: Workspace, scores: DataFrame, column: str) -> DataFrame:
+    sizes = w.nodes().groupBy("snap").agg(F.count("*").alias("n_nodes"))
+    return scores.join(F.broadcast(sizes), "snap").select("snap", "node", (F.col(column) * F.col("n_nodes")).alias("score"))
+
+
+add("pagerank_dangling_uniform_handoff", lambda spark, sf_dir: _dangling(spark, sf_dir, "uniform"), _dangling_sql("jp", "1 / n_nodes"))
+add("white_dangling_jump_handoff", lambda spark, sf_dir: _dangling(spark, sf_dir, "jump"), _dangling_sql("jw", "coalesce(jw / nullif(mass, 0), 0)"))
+
+
+def _dangling(spark: SparkSession, sf_dir: str, policy: str) -> DataFrame:
+    w, config = Workspace(spark, sf_dir, "handoff"), rank.RankConfig(iters=5, dangling=policy)
+    if policy == "uniform":
+        return _sized(w, rank.pagerank(w.edges(), w.nodes(), config), "pr")
+    return _sized(w, rank.white(w.edges(), w.nodes(), w.seeds(), config), "white")
+
+
+on("trade", "spam_alone", lambda w: _sized(w, rank.spam(w.edges(), w.nodes(), w.seeds(), w.config), "spam"), f"select snap, node, {_r('spam * n_nodes', 'score')} from trust", "trust")

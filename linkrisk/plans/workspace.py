@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkrisk.operators import features as feat
-from linkrisk.operators import graphs, hijack, labels, neighbors, rank, seeds, trust
+from linkrisk.operators import graphs, hijack, labels, neighbors, rank, scc, seeds, trust
 from linkrisk.plans.lineage import cut
 from linkrisk.sources.tables import scan
 
@@ -19,17 +19,30 @@ EPS = (4, 3)
 _KEPT: dict[tuple, DataFrame] = {}
 
 
+def forget() -> None:
+    """Steps are computed anew from here on; their files go with the application."""
+    _KEPT.clear()
+
+
+def files_state(spark: SparkSession, sf_dir: str) -> int:
+    """A number that changes when the files below a folder of tables do."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/*")
+    found = path.getFileSystem(spark._jsc.hadoopConfiguration()).globStatus(path)
+    return hash(tuple(sorted((str(f.getPath()), f.getLen(), f.getModificationTime()) for f in found or ())))
+
+
 class Workspace:
     """edges, nodes, seeds, scores, trust, features, spam counts and labels of a graph over one set of tables."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, graph: str, config: rank.RankConfig = rank.RankConfig()):
         self.spark, self.dir, self.graph, self.config = spark, sf_dir, graph, config
+        self.state = files_state(spark, sf_dir)
 
     def table(self, name: str) -> DataFrame:
         return scan(self.spark, self.dir, name)
 
     def _once(self, step: str, make: Callable[[], DataFrame]) -> DataFrame:
-        key = (self.spark.sparkContext.applicationId, id(self.spark), self.dir, self.graph, self.config, step)
+        key = (self.spark.sparkContext.applicationId, id(self.spark), self.dir, self.state, self.graph, self.config, step)
         if key not in _KEPT:
             _KEPT[key] = cut(make(), f"{self.graph}-{step}")
         return _KEPT[key]
@@ -42,8 +55,8 @@ class Workspace:
         return self._once("edges", lambda: graphs.restrict_to_survivors(self.raw_edges(), LAST))
 
     def nodes(self) -> DataFrame:
-        """Every survivor belongs to every snapshot, linked there or not."""
-        return self._once("nodes", lambda: graphs.survivors(self.raw_edges(), LAST).select(F.explode(F.sequence(F.lit(0), F.lit(LAST))).alias("snap"), "node"))
+        """The nodes of each filtered snapshot: those that have a link there."""
+        return self._once("nodes", lambda: graphs.snapshot_nodes(self.edges()))
 
     def seeds(self) -> DataFrame:
         return self._once("seeds", lambda: seeds.resolve(*self._seed_rules()))
@@ -65,6 +78,15 @@ class Workspace:
         inside = [nodes.join(s.select("node"), "node", "left_semi") for s in (good, bad)]
         return inside[0], inside[1]
 
+    def spam_by_structure(self, rounds: int = 9, min_size: int = 100) -> DataFrame:
+        """(snap, node): keyword hosts, and members of the large strongly connected components around the core and inside it,
+        snapshot by snapshot."""
+        found = []
+        for t in range(LAST + 1):
+            links = self.edges().where(F.col("snap") == t).select("src", "dst")
+            found.append(scc.peel(links, rounds, min_size).select(F.lit(t).alias("snap"), "node"))
+        return seeds.spam(seeds.by_keyword(self.nodes()), found)
+
     def scores(self) -> DataFrame:
         return self._once("scores", lambda: rank.all_scores(self.edges(), self.nodes(), self.seeds(), self.config))
 
@@ -90,11 +112,11 @@ class Workspace:
     def labelled(self, t0: int, eps: int | None = None, strict: bool = False) -> DataFrame:
         return labels.emitters(self.growth(t0), EPS[t0] if eps is None else eps, strict)
 
-    def training(self, t0: int) -> DataFrame:
+    def training(self, t0: int, eps: int | None = None) -> DataFrame:
         """Scaled inputs of snapshot t0 with the labels of t0 -> t0+1; the second interval is balanced as published."""
         from linkrisk.operators.learn import balance_negatives
 
-        rows = self.scaled().where(F.col("snap") == t0).join(self.labelled(t0).select("node", "y"), "node")
+        rows = self.scaled().where(F.col("snap") == t0).join(self.labelled(t0, eps).select("node", "y"), "node")
         return rows if t0 == 0 else balance_negatives(rows)
 
 

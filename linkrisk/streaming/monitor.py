@@ -63,7 +63,7 @@ def growth_from_stream(spark: SparkSession, events_path: str, trust: DataFrame,
 
 def alerts(links: DataFrame, scores: DataFrame, eps: int, before: DataFrame) -> DataFrame:
     """Streamed links joined with the last trust (static, a snapshot's nodes): (src, growth) of nodes whose distinct spam-like
-    targets exceed those of the snapshot before by eps. Complete mode; state is one row a link."""
+    targets exceed those of the snapshot before by eps. Complete mode; state is one row a source, with its distinct targets."""
     bad = links.join(scores.select(F.col("node").alias("dst"), "rt"), "dst").where("rt < 0").select("src", "dst")
     now = bad.groupBy("src").agg(F.size(F.collect_set("dst")).cast("long").alias("n"))
     return now.join(before.select(F.col("node").alias("src"), F.col("n").alias("n_before")), "src", "left").withColumn("growth", F.col("n") - F.coalesce("n_before", F.lit(0))).where(F.col("growth") >= eps).select("src", "growth")

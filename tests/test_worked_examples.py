@@ -77,7 +77,7 @@ def test_seed_normalisation_changes_nothing_after_the_correction(tiny):
 def test_linear_solution_superposition_and_reach(spark, small):
     from linkrisk.plans.workspace import Workspace
 
-    w = Workspace(spark, small, "trade", rank.RankConfig(iters=60))
+    w = Workspace(spark, small, "trade", rank.RankConfig(iters=86))
     rows = w.scores().where("snap = 0").toPandas()
     edges = w.edges().where("snap = 0").toPandas()
     at = {n: i for i, n in enumerate(rows["node"])}
@@ -91,7 +91,7 @@ def test_linear_solution_superposition_and_reach(spark, small):
         exact = np.linalg.solve(np.eye(n) - 0.85 * t, 0.15 * jump / n)
         assert np.abs(exact - rows[column]).max() < 1e-6
     assert (rows["white"] + rows["spam"] <= rows["pr"] + 1e-12).all() and rows["pr"].sum() <= 1 + 1e-9
-    reached = {r["node"] for r in rank.reach(w.edges(), w.seeds().where("kind = 'white'"), 60).where("snap = 0").collect()}
+    reached = {r["node"] for r in rank.reach(w.edges(), w.seeds().where("kind = 'white'"), 86).where("snap = 0").collect()}
     assert reached == set(rows["node"][rows["white"] > 0])
 
 
