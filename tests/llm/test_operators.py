@@ -589,3 +589,13 @@ def test_components(spark):
         label = low
     got = connected_components(spark.createDataFrame(edges, "a long, b long"))
     assert {r["node"]: r["component"] for r in got.collect()} == label
+
+
+def test_rows_without_doc_id(spark):
+    df = spark.createDataFrame([(None, "some words here"), (None, None), (2, "other words there"), (5, "")], "doc_id long, text string")
+    pieces = packing.pack_documents(df, 64).collect()
+    assert sorted((r["doc_id"] is None, r["length"]) for r in pieces) == sorted((d is None, len(ids_of(t or "")) + 1) for d, t in ((r["doc_id"], r["text"]) for r in df.collect()))
+    got = lz_fingerprint.compare_with_edits(df).collect()
+    lost = [r for r in got if r["doc_id"] is None]
+    assert len(got) == 4 and {r["n_chars"] for r in lost} == {0, 15} and {r["near_next"] for r in lost} == {r["edited_fingerprint"] for r in lost} == {None}
+    assert sorted(str(r["doc_id"]) for r in bpe_codec.round_trip_digests(df).collect()) == sorted(str(r["doc_id"]) for r in token_files.round_trip(df).collect()) == ["2", "5", "None", "None"]
