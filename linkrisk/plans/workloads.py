@@ -201,7 +201,7 @@ add("watchlist_trade", _watch)
 
 def _replay(algo: str, c: float) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = scan(spark, sf_dir, "embeddings").where("vec_id < 200").select(F.lpad(F.col("vec_id").cast("string"), 6, "0").alias("ord"), F.when(F.col("label") == 0, 1).otherwise(-1).alias("y"), F.col("embedding").cast("array<double>").alias("x"), F.lit(-1).alias("fold"))
+        rows = scan(spark, sf_dir, "embeddings").select(F.lpad(F.col("vec_id").cast("string"), 20, "0").alias("ord"), F.when(F.col("label") == 0, 1).otherwise(-1).alias("y"), F.col("embedding").cast("array<double>").alias("x"), F.lit(-1).alias("fold"))
         names = tuple(f"x{i}" for i in range(64))
         model = learn.fit_folds(rows, [LearnerConfig(algo, algo, c, 1)], 1, names)
         return model.select(F.posexplode("w").alias("i", "w"))
@@ -212,10 +212,10 @@ def _replay(algo: str, c: float) -> Query:
 def _replay_sql(cap: str) -> str:
     loss = "(1 - y * list_dot_product(w, x))"
     step = f"case when {loss} > 0 then least({cap}, {loss} / list_dot_product(x, x)) * y else 0 end"
-    return f"""with recursive s as (select vec_id i, embedding::double[] x, case when label = 0 then 1.0::double else -1.0::double end y from embeddings where vec_id < 200),
+    return f"""with recursive s as materialized (select row_number() over (order by vec_id) - 1 i, embedding::double[] x, case when label = 0 then 1.0::double else -1.0::double end y from embeddings),
   run(i, w) as (select 0::bigint, list_transform(range(64), lambda k: 0.0::double) union all
-  select run.i + 1, list_transform(range(64), lambda k: w[k + 1] + ({step}) * x[k + 1]) from run join s on s.i = run.i where run.i < 200)
-  select unnest(range(64))::int i, round(unnest(w), 6) + 0.0 w from run where i = 200"""
+  select run.i + 1, list_transform(range(64), lambda k: w[k + 1] + ({step}) * x[k + 1]) from run join s on s.i = run.i)
+  select unnest(range(64))::int i, round(unnest(w), 6) + 0.0 w from run where i = (select count(*) from s)"""
 
 
 add("pa_replay_embeddings", _replay("PA", 1.0), _replay_sql("1e308"))
