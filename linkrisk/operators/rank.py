@@ -11,6 +11,8 @@ from __future__ import annotations
 from collections.abc import Mapping
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -24,7 +26,9 @@ KEY = ["snap", "node"]
 class RankConfig:
     """alpha: damping. iters: rounds at most. tol: stop when the largest change in `norm` ("l1" or "max") falls below it,
     looked at every check_every rounds. dangling: what nodes without out-links do with their score: "leak" it, spread it
-    "uniform"ly, or send it along the "jump". cut_every: rounds between lineage cuts."""
+    "uniform"ly, or send it along the "jump". cut_every: rounds between lineage cuts. local_links: graphs of at most so many
+    links and nodes, by count, go through the same rounds in one task (only where dangling scores leak and no trace is asked
+    for); the rule that stops them is the same, so the plan changes and the scores do not. 0: never."""
 
     alpha: float = 0.85
     iters: int = 10
@@ -33,6 +37,7 @@ class RankConfig:
     check_every: int = 5
     dangling: str = "leak"
     cut_every: int = 5
+    local_links: int = 0
 
 
 def link_shares(edges: DataFrame, edge_weight: str | None = None) -> DataFrame:
@@ -49,8 +54,12 @@ def propagate(edges: DataFrame, nodes: DataFrame, jumps: Mapping[str, Column | s
     trace, if given, gets (round, {vector: residual}) at every look."""
     names, spark = list(jumps), edges.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    shares = cut(link_shares(edges, edge_weight), "link-shares").repartition(parts, "snap", "src").persist(StorageLevel.MEMORY_AND_DISK)
-    base = cut(nodes.select(*KEY, *[(F.col(j) if isinstance(j, str) else j).cast("double").alias(f"jump_{v}") for v, j in jumps.items()]), "jumps").repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK)
+    shares = cut(link_shares(edges, edge_weight), "link-shares")
+    base = cut(nodes.select(*KEY, *[(F.col(j) if isinstance(j, str) else j).cast("double").alias(f"jump_{v}") for v, j in jumps.items()]), "jumps")
+    if config.local_links and config.dangling == "leak" and trace is None and max(shares.count(), base.count()) <= config.local_links:
+        return cut(_rounds_in_one_task(shares, base, names, config), "scores")
+    shares = shares.repartition(parts, "snap", "src").persist(StorageLevel.MEMORY_AND_DISK)
+    base = base.repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK)
     try:
         return _rounds(shares, base, names, config, trace)
     finally:
@@ -92,6 +101,31 @@ def _rounds(shares: DataFrame, base: DataFrame, names: list[str], config: RankCo
     return scores
 
 
+def _rounds_in_one_task(shares: DataFrame, base: DataFrame, names: list[str], config: RankConfig) -> DataFrame:
+    """The rounds of a graph whose size the caller has counted."""
+    alpha, iters, tol, norm, every = config.alpha, config.iters, config.tol, config.norm, config.check_every
+
+    def run(links: pd.DataFrame, starts: pd.DataFrame) -> pd.DataFrame:
+        places = pd.MultiIndex.from_frame(starts[KEY])
+        ends = [places.get_indexer(pd.MultiIndex.from_arrays([links["snap"], links[c]])) for c in ("src", "dst")]
+        inside = (ends[0] >= 0) & (ends[1] >= 0)
+        src, dst, share = ends[0][inside], ends[1][inside], links["share"].to_numpy(float)[inside]
+        jump = starts[[f"jump_{v}" for v in names]].to_numpy(float)
+        now = jump
+        for k in range(1, iters + 1):
+            inflow = [np.bincount(dst, now[src, v] * share, len(starts)) for v in range(len(names))]
+            new = alpha * np.stack(inflow, axis=1) + (1 - alpha) * jump
+            gone = np.abs(new - now)
+            now = new
+            if tol is not None and k % every == 0 and (gone.max() if norm == "max" else gone.sum(axis=0).max()) < tol:
+                break
+        return pd.concat([starts[KEY], pd.DataFrame(now, columns=names, index=starts.index)], axis=1)
+
+    kinds = ", ".join(f"{c} {base.schema[c].dataType.simpleString()}" for c in KEY)
+    whole = [df.withColumn("graph", F.lit(0)).groupBy("graph") for df in (shares, base)]
+    return whole[0].cogroup(whole[1]).applyInPandas(run, kinds + "".join(f", {v} double" for v in names))
+
+
 def _residual(old: DataFrame, new: DataFrame, names: list[str], norm: str) -> dict[str, float]:
     both = new.join(old.select(*KEY, *[F.col(v).alias(f"old_{v}") for v in names]), KEY)
     size = F.max if norm == "max" else F.sum

@@ -5,7 +5,10 @@ from __future__ import annotations
 from linkrisk.operators.features import FEATURES
 from linkrisk.operators.seeds import SPAM_TERMS
 
-ALPHA, PHI, ROUNDS = 0.85, 1e-3, 10
+ALPHA, PHI = 0.85, 1e-3
+#: Every LOOK rounds: stop when no vector's L1 change reaches TOL, or after MOST rounds.
+TOL, LOOK, MOST = 1e-6, 10, 200
+VECTORS = (("pr", "jp"), ("white", "jw"), ("spam", "js"))
 
 RAW = {
     "trade": """select distinct (year(o_orderdate) - 1998)::int snap, case when l_returnflag = 'R' then 'S' || l_suppkey else 'C' || o_custkey end src,
@@ -37,8 +40,19 @@ def _floored(column: str, seeds: str) -> str:
     return f"ln(greatest({column}, {PHI} * {seeds} / (n_nodes::double * n_nodes)))"
 
 
-def steps(graph: str) -> list[tuple[str, str]]:
-    """(name, query) of every step in order; later ones use earlier ones."""
+def _rounds(rounds: int | None) -> str:
+    """All rounds by recursion: every step sums the shares of the last scores and measures the change."""
+    names = [v for v, _ in VECTORS]
+    sums = ", ".join(f"{ALPHA} * coalesce(sum(r.{v} * share), 0) + {1 - ALPHA} * any_value({j}) {v}" for v, j in VECTORS)
+    new = f"select j.snap, j.node, {sums} from jumps j left join shares s on s.snap = j.snap and s.dst = j.node left join rounds r on r.snap = s.snap and r.node = s.src group by j.snap, j.node"
+    more = f"o.k < {rounds}" if rounds else f"o.k < {MOST} and (o.gone >= {TOL} or o.k % {LOOK} <> 0)"
+    return f"""select 0, snap, node, {", ".join(f"{j}::double" for _, j in VECTORS)}, 1e9::double from jumps union all
+  select k, snap, node, {", ".join(names)}, greatest({", ".join(f"sum(d_{v}) over ()" for v in names)}) from (
+    select o.k + 1 k, o.snap, o.node, {", ".join(f"n.{v}, abs(n.{v} - o.{v}) d_{v}" for v in names)} from rounds o join ({new}) n on n.snap = o.snap and n.node = o.node where {more})"""
+
+
+def steps(graph: str, rounds: int | None = None) -> list[tuple[str, str]]:
+    """(name, query) of every step in order; later ones use earlier ones. rounds: so many instead of all to the fixed point."""
     white, spam = SEEDS[graph]
     out = [
         ("raw", RAW[graph]),
@@ -50,16 +64,14 @@ def steps(graph: str) -> list[tuple[str, str]]:
         ("sizes", "select snap, count(*) n_nodes, (select count(*) from good g where g.snap = n.snap) n_white, (select count(*) from bad b where b.snap = n.snap) n_spam from nodes n group by snap"),
         ("jumps", "select n.snap, n.node, 1 / n_nodes jp, case when g.node is null then 0 else 1 / n_nodes end jw, case when b.node is null then 0 else 1 / n_nodes end js from nodes n join sizes using (snap) left join good g using (snap, node) left join bad b using (snap, node)"),
         ("shares", "select snap, src, dst, 1 / count(*) over (partition by snap, src) share from edges"),
-        ("r0", "select snap, node, jp::double pr, jw::double white, js::double spam from jumps"),
+        ("rounds(k, snap, node, pr, white, spam, gone)", _rounds(rounds)),
+        ("reached", "select snap, node, pr, white, spam from rounds where k = (select max(k) from rounds)"),
     ]
-    for k in range(1, ROUNDS + 1):
-        sums = ", ".join(f"{ALPHA} * coalesce(sum(r.{v} * share), 0) + {1 - ALPHA} * any_value({j}) {v}" for v, j in (("pr", "jp"), ("white", "jw"), ("spam", "js")))
-        out.append((f"r{k}", f"select j.snap, j.node, {sums} from jumps j left join shares s on s.snap = j.snap and s.dst = j.node left join r{k - 1} r on r.snap = s.snap and r.node = s.src group by j.snap, j.node"))
     ratio = f"{_floored('white', 'n_white')} - {_floored('spam', 'n_spam')} - (ln(n_white) - ln(n_spam))"
     splits = ", ".join(f"count(*) filter (rt_@ {op} 0) ^_{s}_n, coalesce(sum(abs(rt_@)) filter (rt_@ {op} 0), 0) ^_{s}_sum, coalesce(avg(abs(rt_@)) filter (rt_@ {op} 0), 0) ^_{s}_avg" for s, op in (("w", ">="), ("s", "<")))
     measured = [c for c in FEATURES if c[:2] in ("o_", "i_")]
     out += [
-        ("trust0", f"select r.*, n_nodes, n_white, n_spam, case when n_white = 0 or n_spam = 0 or (white = 0 and spam = 0) then 0 else {ratio} end rt0 from r{ROUNDS} r join sizes using (snap)"),
+        ("trust0", f"select r.*, n_nodes, n_white, n_spam, case when n_white = 0 or n_spam = 0 or (white = 0 and spam = 0) then 0 else {ratio} end rt0 from reached r join sizes using (snap)"),
         ("trust", "select * exclude (rt0), case when abs(rt0) < 1e-12 then 0 else rt0 end rt from trust0"),
         ("enriched", "select e.*, a.rt rt_src, a.white white_src, a.spam spam_src, b.rt rt_dst, b.white white_dst, b.spam spam_dst from edges e join trust a on a.snap = e.snap and a.node = e.src join trust b on b.snap = e.snap and b.node = e.dst"),
         ("outs", f"select snap, src node, {splits.replace('@', 'dst').replace('^', 'o')}, bool_or(rt_dst < 0 and white_dst < white_src and spam_dst > spam_src) has_witness from enriched group by all"),
@@ -74,11 +86,11 @@ def steps(graph: str) -> list[tuple[str, str]]:
     return out
 
 
-def query(graph: str, select: str, upto: str | None = None) -> str:
+def query(graph: str, select: str, upto: str | None = None, rounds: int | None = None) -> str:
     """A statement of a graph's steps and a final select."""
     parts = []
-    for name, body in steps(graph):
-        parts.append(f"{name} as materialized ({body})")
+    for name, body in steps(graph, rounds):
+        parts.append(f"{name} as {'' if '(' in name else 'materialized '}({body})")
         if name == upto:
             break
-    return "with " + ",\n".join(parts) + "\n" + select
+    return "with recursive " + ",\n".join(parts) + "\n" + select

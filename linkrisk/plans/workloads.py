@@ -13,7 +13,7 @@ from linkrisk.operators import analysis, graphs, hijack, labels, learn, metrics,
 from linkrisk.operators import features as feat
 from linkrisk.operators.learn import LearnerConfig
 from linkrisk.plans import duck
-from linkrisk.plans.workspace import EPS, GRAPHS, Workspace
+from linkrisk.plans.workspace import EPS, GRAPHS, TO_FIXED_POINT, Workspace
 from linkrisk.sources.tables import scan
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -256,13 +256,15 @@ add("knn_edges", _knn, KNN_SQL)
 add("spam_seeds_scc_web", lambda spark, sf_dir: Workspace(spark, sf_dir, "web").spam_by_structure(min_size=2))
 add("spam_seeds_keyword_web", lambda spark, sf_dir: seeds.by_keyword(Workspace(spark, sf_dir, "web").nodes()).select("snap", "node"), duck.query("web", "select snap, node from bad", "bad"))
 add("white_seeds_web", lambda spark, sf_dir: seeds.white_top_rank(Workspace(spark, sf_dir, "web").scores(), 20, seeds.by_suffix(Workspace(spark, sf_dir, "web").nodes().select("node").distinct(), [".org"])), duck.query("web", "select snap, node from (select snap, node, row_number() over (partition by snap order by round(pr, 15) desc, node) r from trust) where r <= 20 and node like '%.org'", "trust"))
-add("seed_normalised_trust_trade", lambda spark, sf_dir: _seed_normalised(Workspace(spark, sf_dir, "trade")), duck.query("trade", f"select snap, node, {_r('rt', 'rt')} from trust", "trust"))
-add("reach_from_seeds_trade", lambda spark, sf_dir: rank.reach(Workspace(spark, sf_dir, "trade").edges(), Workspace(spark, sf_dir, "trade").seeds().where("kind = 'white'"), 10).select("snap", "node"), duck.query("trade", "select snap, node from trust where white > 0", "trust"))
+#: Vectors of other sizes stop at other rounds; a fixed number of rounds compares them.
+ALIKE = rank.RankConfig(iters=100, local_links=TO_FIXED_POINT.local_links)
+add("seed_normalised_trust_trade", lambda spark, sf_dir: _seed_normalised(Workspace(spark, sf_dir, "trade")), duck.query("trade", f"select snap, node, {_r('rt', 'rt')} from trust", "trust", ALIKE.iters))
+add("reach_from_seeds_trade", lambda spark, sf_dir: rank.reach(Workspace(spark, sf_dir, "trade").edges(), Workspace(spark, sf_dir, "trade").seeds().where("kind = 'white'"), TO_FIXED_POINT.iters).select("snap", "node"), duck.query("trade", "select snap, node from trust where white > 0", "trust"))
 
 
 def _seed_normalised(w: Workspace) -> DataFrame:
     """Trust from the seed-normalised variant: the same as with core scores and the correction."""
-    s = rank.seed_normalised(w.edges(), w.nodes(), w.seeds(), w.config).join(w.scores().select("snap", "node", "n_nodes", "n_white", "n_spam"), ["snap", "node"])
+    s = rank.seed_normalised(w.edges(), w.nodes(), w.seeds(), ALIKE).join(w.scores().select("snap", "node", "n_nodes", "n_white", "n_spam"), ["snap", "node"])
     return trust.relative_trust(s, normalised=True).select("snap", "node", "rt")
 
 
@@ -312,4 +314,8 @@ def _dangling(spark: SparkSession, sf_dir: str, policy: str) -> DataFrame:
     return _sized(w, rank.white(w.edges(), w.nodes(), w.seeds(), config), "white")
 
 
-on("trade", "spam_alone", lambda w: _sized(w, rank.spam(w.edges(), w.nodes(), w.seeds(), w.config), "spam"), f"select snap, node, {_r('spam * n_nodes', 'score')} from trust", "trust")
+add("spam_alone_trade", lambda spark, sf_dir: _spam_alone(Workspace(spark, sf_dir, "trade")), duck.query("trade", f"select snap, node, {_r('spam * n_nodes', 'score')} from trust", "trust", ALIKE.iters))
+
+
+def _spam_alone(w: Workspace) -> DataFrame:
+    return _sized(w, rank.spam(w.edges(), w.nodes(), w.seeds(), ALIKE), "spam")

@@ -16,6 +16,8 @@ GRAPHS = ("trade", "handoff", "web")
 LAST = 2
 #: Growth thresholds of the two intervals, as published.
 EPS = (4, 3)
+#: Scores run to their fixed point: the L1 change of a round below 1e-6 for each vector, which takes about 90 rounds.
+TO_FIXED_POINT = rank.RankConfig(iters=200, tol=1e-6, check_every=10, local_links=2_000_000)
 _KEPT: dict[tuple, DataFrame] = {}
 
 
@@ -34,7 +36,7 @@ def files_state(spark: SparkSession, sf_dir: str) -> int:
 class Workspace:
     """edges, nodes, seeds, scores, trust, features, spam counts and labels of a graph over one set of tables."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, graph: str, config: rank.RankConfig = rank.RankConfig()):
+    def __init__(self, spark: SparkSession, sf_dir: str, graph: str, config: rank.RankConfig = TO_FIXED_POINT):
         self.spark, self.dir, self.graph, self.config = spark, sf_dir, graph, config
         self.state = files_state(spark, sf_dir)
 

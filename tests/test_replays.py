@@ -208,3 +208,19 @@ def test_trust_and_growth_variants(spark):
     e = spark.createDataFrame([(0, "x", "b"), (1, "x", "b")], "snap int, src string, dst string")
     t = trust.relative_trust(s)
     assert {k: {(r["snap"], r["n"]) for r in labels.spam_out(e, t, k).collect()} for k in ("own", "base", "latest")} == {"own": {(0, 1)}, "base": {(0, 1), (1, 1)}, "latest": set()}
+
+
+def test_rounds_in_one_task_stop_alike(spark):
+    """Both plans of the loop give the same scores: two vectors, links that leave the nodes, a fixed number of rounds or a residual."""
+    rng = np.random.default_rng(5)
+    links = sorted({(int(s), f"n{a}", f"n{b}") for s, a, b in zip(rng.integers(0, 2, 90), rng.integers(0, 20, 90), rng.integers(0, 22, 90)) if a != b})
+    e = spark.createDataFrame(links, "snap int, src string, dst string")
+    nodes = spark.createDataFrame([(s, f"n{i}", 0.05, 0.05 * (i % 3 == 0)) for s in (0, 1) for i in range(20)], "snap int, node string, a double, b double")
+    for stop in ({"iters": 7}, {"iters": 90, "tol": 1e-3}, {"iters": 90, "tol": 1e-3, "norm": "max", "check_every": 1}):
+        far, near = (rank.propagate(e, nodes, {"a": "a", "b": "b"}, rank.RankConfig(local_links=n, **stop)) for n in (0, 1000))
+        assert far.dtypes == near.dtypes
+        got = [{(r["snap"], r["node"]): (r["a"], r["b"]) for r in df.collect()} for df in (far, near)]
+        assert got[0].keys() == got[1].keys() and max(abs(x - y) for k in got[0] for x, y in zip(got[0][k], got[1][k])) < 1e-14
+    alone = rank.propagate(e.limit(0), nodes, {"a": "a"}, rank.RankConfig(local_links=1000)).collect()
+    assert len(alone) == 40 and all(r["a"] == pytest.approx(0.15 * 0.05) for r in alone)
+    assert not rank.propagate(e.limit(0), nodes.limit(0), {"a": "a"}, rank.RankConfig(local_links=1000)).collect()
