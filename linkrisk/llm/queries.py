@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from linkrisk.llm import bpe_codec, cover_tree, lz_fingerprint, ngram_join, packing, quality, secret_scan, token_counts, token_files, warc
 from linkrisk.llm.common import table
+from linkrisk.llm.oracles import ORACLES
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -58,4 +59,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(ORACLES)
