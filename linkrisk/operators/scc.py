@@ -57,22 +57,25 @@ def tarjan(n: int, heads: list[list[int]]) -> list[int]:
     return comp
 
 
+def _components_of(e: pd.DataFrame) -> pd.DataFrame:
+    """(node, comp) of the links of a small graph; comp is the least node of a component."""
+    names = pd.unique(pd.concat([e["src"], e["dst"]]))
+    place = {x: i for i, x in enumerate(names)}
+    heads: list[list[int]] = [[] for _ in names]
+    for a, b in zip(e["src"], e["dst"], strict=True):
+        heads[place[a]].append(place[b])
+    out = pd.DataFrame({"node": names, "c": tarjan(len(names), heads)})
+    out["comp"] = out.groupby("c")["node"].transform("min")
+    return out[["node", "comp"]]
+
+
 def _solve(edges: DataFrame, kind: str) -> DataFrame:
-    """(node, comp) of a small graph in one task; comp is the least node of a component."""
+    """(node, comp) of a small graph in one task."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        parts = list(batches)
-        e = pd.concat(parts) if parts else pd.DataFrame({"src": [], "dst": []})
-        names = pd.unique(pd.concat([e["src"], e["dst"]]))
-        if not len(names):
-            return
-        place = {x: i for i, x in enumerate(names)}
-        heads: list[list[int]] = [[] for _ in names]
-        for a, b in zip(e["src"], e["dst"], strict=True):
-            heads[place[a]].append(place[b])
-        out = pd.DataFrame({"node": names, "c": tarjan(len(names), heads)})
-        out["comp"] = out.groupby("c")["node"].transform("min")
-        yield out[["node", "comp"]]
+        parts = [b for b in batches if len(b)]
+        if parts:
+            yield _components_of(pd.concat(parts))
 
     return edges.select("src", "dst").coalesce(1).mapInPandas(run, f"node {kind}, comp {kind}")
 
@@ -144,12 +147,14 @@ def large(comp: DataFrame, min_size: int) -> DataFrame:
     return comp.join(s.where(F.col("size") > min_size).join(F.broadcast(best), "comp", "left_anti"), "comp").select("node", "comp", "size")
 
 
-def peel(edges: DataFrame, rounds: int = 9, min_size: int = 100, prune: str = "once", first_degree: int = 2) -> DataFrame:
+def peel(edges: DataFrame, rounds: int = 9, min_size: int = 100, prune: str = "once", first_degree: int = 2, local_edges: int = LOCAL_EDGES) -> DataFrame:
     """(round, node, comp, size): large components outside the core (round 0), and those that appear when the core is pruned of
     nodes of small degree and decomposed again, with a threshold that rises by one each round. prune="fixpoint" prunes until
-    no small degree is left."""
-    live = edges.select("src", "dst").where("src <> dst").distinct()
-    comp = cut(components(live), "scc")
+    no small degree is left. A graph of at most local_edges links goes through all rounds in one task, by the same rules."""
+    live = cut(edges.select("src", "dst").where("src <> dst").distinct(), "peel-links")
+    if live.count() <= local_edges:
+        return _peel_in_one_task(live, rounds, min_size, prune, first_degree)
+    comp = cut(components(live, local_edges), "scc")
     out = large(comp, min_size).withColumn("round", F.lit(0))
     for i in range(rounds):
         inner = core(comp)
@@ -163,10 +168,36 @@ def peel(edges: DataFrame, rounds: int = 9, min_size: int = 100, prune: str = "o
                 break
         if not live.limit(1).count():
             break
-        comp = cut(components(live), "scc")
+        comp = cut(components(live, local_edges), "scc")
         out = out.unionByName(large(comp, min_size).withColumn("round", F.lit(i + 1)))
     return out.select("round", "node", "comp", "size")
 
 
+def _peel_in_one_task(edges: DataFrame, rounds: int, min_size: int, prune: str, first_degree: int) -> DataFrame:
+    kind = edges.schema["src"].dataType.simpleString()
+
+    def between(links: pd.DataFrame, nodes: pd.Index | pd.Series) -> pd.DataFrame:
+        return links[links["src"].isin(nodes) & links["dst"].isin(nodes)]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        parts = [b for b in batches if len(b)]
+        live = pd.concat(parts) if parts else pd.DataFrame()
+        for i in range(rounds + 1):
+            if not len(live):
+                return
+            comp = _components_of(live)
+            comp["size"] = comp.groupby("comp")["node"].transform("size")
+            best = comp.sort_values(["size", "comp"], ascending=[False, True])["comp"].iloc[0]
+            yield comp[(comp["size"] > min_size) & (comp["comp"] != best)].assign(round=i)[["round", "node", "comp", "size"]]
+            live = between(live, comp["node"][comp["comp"] == best])
+            while True:
+                degree = pd.concat([live["src"], live["dst"]]).value_counts()
+                before, live = len(live), between(live, degree.index[degree >= first_degree + i])
+                if prune == "once" or len(live) == before:
+                    break
+
+    return edges.coalesce(1).mapInPandas(run, f"round int, node {kind}, comp {kind}, size long")
+
+
 def _inside(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     return edges.join(nodes.withColumnRenamed("node", "src"), "src", "left_semi").join(nodes.withColumnRenamed("node", "dst"), "dst", "left_semi").select("src", "dst")

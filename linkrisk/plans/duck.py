@@ -22,6 +22,7 @@ RAW = {
     join (select path, arg_min(host, page_id) first_host from (select page_id, lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1)) host,
       unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) path from pages) where host <> '' group by path) f using (path) where l.host <> '') where src <> dst group by src, dst)""",
 }
+#: The web graph has no component of over 100 hosts besides the core, so its spam seeds are stated by keywords.
 SEEDS = {
     "web": (f"select snap, node from nodes where node like '%.org'", f"select snap, node from nodes where regexp_matches(node, '{'|'.join(SPAM_TERMS)}')"),
     "trade": (

@@ -66,8 +66,7 @@ class Workspace:
     def _seed_rules(self) -> tuple[DataFrame, DataFrame]:
         nodes = self.nodes()
         if self.graph == "web":
-            bad = seeds.by_keyword(nodes)
-            return seeds.by_suffix(nodes, [".org"]), bad
+            return seeds.by_suffix(nodes, [".org"]), self.spam_by_structure()
         if self.graph == "trade":
             c = self.table("customer").withColumn("node", F.concat(F.lit("C"), F.col("c_custkey").cast("string")))
             bad = seeds.by_predicate(c, "c_mktsegment = 'HOUSEHOLD' and c_custkey % 2 = 0")

@@ -46,13 +46,13 @@ def peeled(links, rounds, min_size, prune):
     return out
 
 
-@pytest.mark.parametrize("prune", ["once", "fixpoint"])
-def test_peel_against_brute_force(spark, prune):
+@pytest.mark.parametrize("prune, local_edges", [("once", 10**6), ("fixpoint", 10**6), ("once", 10), ("fixpoint", 10)])
+def test_peel_against_brute_force(spark, prune, local_edges):
     rng = np.random.default_rng(11)
     links = {(int(a), int(b)) for a, b in rng.integers(0, 26, (75, 2))}
     links |= {(a, b) for a in range(30, 35) for b in range(30, 35)} | {(0, 30), (31, 40), (40, 1)} | {(50, 51), (51, 52), (52, 50), (1, 50)}
     df = spark.createDataFrame(sorted(links), "src long, dst long")
-    got = {tuple(r) for r in scc.peel(df, rounds=4, min_size=2, prune=prune).select("round", "node", "comp", "size").collect()}
+    got = {tuple(r) for r in scc.peel(df, rounds=4, min_size=2, prune=prune, local_edges=local_edges).select("round", "node", "comp", "size").collect()}
     assert got == peeled(links, 4, 2, prune) and len({r[0] for r in got}) > 1
 
 
@@ -65,6 +65,7 @@ def test_structure_joins_the_spam_seeds(spark, small):
     for t in range(3):
         want |= {(t, r[1]) for r in peeled({(a, b) for s, a, b in links if s == t}, 9, 2, "once")}
     assert {tuple(r) for r in w.spam_by_structure(min_size=2).collect()} == want
+    assert {(r["snap"], r["node"]) for r in w.seeds().where("kind = 'spam'").collect()} == {(r["snap"], r["node"]) for r in w.spam_by_structure().collect()}
 
 
 def replayed(x, y, c, seed=7):
