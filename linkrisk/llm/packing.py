@@ -195,8 +195,18 @@ class Plan:
 
 
 def plan(counts: dict[int, int], capacity: int) -> Plan:
-    """The best of a few groupings; the result depends on the histogram alone."""
-    return min((Plan(dict(counts), capacity, g) for g in GROUPS), key=lambda p: p.sequences)
+    """The best of a few groupings, the first of equals; the result depends on the histogram alone. No packing has fewer
+    sequences than the volume fills, so a grouping that gets there ends the search."""
+    volume = -(-sum(n * c for n, c in counts.items()) // capacity)
+    best = None
+    for g in GROUPS:
+        p = Plan(dict(counts), capacity, g)
+        if best is None or p.sequences < best.sequences:
+            best = p
+        if best.sequences <= volume:
+            break
+    return best
+
 
 
 def token_pieces(docs: DataFrame, capacity: int, tokenizer: str = DEFAULT_TOKENIZER, end_id: int = 1) -> DataFrame:
