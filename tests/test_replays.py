@@ -225,3 +225,31 @@ def test_rounds_in_one_task_stop_alike(spark):
     alone = rank.propagate(e.limit(0), nodes, {"a": "a"}, rank.RankConfig(local_links=1000)).collect()
     assert len(alone) == 40 and all(r["a"] == pytest.approx(0.15 * 0.05) for r in alone)
     assert not rank.propagate(e.limit(0), nodes.limit(0), {"a": "a"}, rank.RankConfig(local_links=1000)).collect()
+
+
+def test_rounds_by_number_stop_alike(spark):
+    """A graph beyond local_links goes through the rounds by number; scores, snapshots and missing ends as in the other plans."""
+    rng = np.random.default_rng(6)
+    links = sorted({(int(s), f"n{a}", f"n{b}") for s, a, b in zip(rng.choice([1, 4], 120), rng.integers(0, 20, 120), rng.integers(0, 22, 120)) if a != b})
+    e = spark.createDataFrame(links, "snap int, src string, dst string")
+    nodes = spark.createDataFrame([(s, f"n{i}", 0.05, 0.05 * (i % 3 == 0)) for s in (1, 4) for i in range(20) if s + i != 9], "snap int, node string, a double, b double")
+    for stop in ({"iters": 7}, {"iters": 90, "tol": 1e-3}, {"iters": 90, "tol": 1e-3, "norm": "max", "check_every": 1}):
+        far, near = (rank.propagate(e, nodes, {"a": "a", "b": "b"}, rank.RankConfig(local_links=10 * (n > 0), numbered_links=n, **stop)) for n in (0, 1000))
+        assert far.dtypes == near.dtypes
+        got = [{(r["snap"], r["node"]): (r["a"], r["b"]) for r in df.collect()} for df in (far, near)]
+        assert len(got[0]) == 38 and got[0].keys() == got[1].keys() and max(abs(x - y) for k in got[0] for x, y in zip(got[0][k], got[1][k])) < 1e-14
+    alone = rank.propagate(e.limit(0), nodes, {"a": "a"}, rank.RankConfig(numbered_links=1000)).collect()
+    assert len(alone) == 38 and all(r["a"] == pytest.approx(0.15 * 0.05) for r in alone)
+    assert not rank.propagate(e.limit(0), nodes.limit(0), {"a": "a"}, rank.RankConfig(numbered_links=1000)).collect()
+
+
+@pytest.mark.parametrize("algo", ["PA", "PA1", "PA2"])
+def test_models_side_by_side_equal_single_ones(algo):
+    rng = np.random.default_rng(8)
+    x = rng.random((700, 5)) * (rng.random((700, 1)) > 0.05)
+    y = np.where(x @ [1, -1, 0.5, 0, -0.4] + rng.normal(size=700) * 0.2 > 0.1, 1.0, -1.0)
+    masks, cs = np.array([[1, 1, 1, 1, 1], [0, 1, 1, 0, 1], [0, 0, 0, 0, 1], [1, 0, 1, 1, 0]]), np.array([0.001, 0.1, 2, 0.01])
+    w, n = learn.pa_epochs_masked(x, y, masks, algo, cs, 4)
+    for k, mask in enumerate(masks.astype(bool)):
+        want, updates = learn.pa_epochs(x[:, mask], y, algo, cs[k], 4)
+        assert n[k] == updates and w[k, mask] == pytest.approx(want, abs=1e-12) and not w[k, ~mask].any()
