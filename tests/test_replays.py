@@ -253,3 +253,27 @@ def test_models_side_by_side_equal_single_ones(algo):
     for k, mask in enumerate(masks.astype(bool)):
         want, updates = learn.pa_epochs(x[:, mask], y, algo, cs[k], 4)
         assert n[k] == updates and w[k, mask] == pytest.approx(want, abs=1e-12) and not w[k, ~mask].any()
+
+
+def test_nearest_by_tiles(spark, monkeypatch):
+    """Copies, near copies, null, zero and broken vectors, over several blocks, against a plain reading."""
+    rng = np.random.default_rng(9)
+    base = rng.normal(size=(40, 4)).astype(np.float32)
+    given = [*base, *base[:9], *base[:9], *base[:4], *(base[:9] * 2), *(base[:9] + np.float32(1e-7)), None, None, np.zeros(4, np.float32), np.array([1, np.nan, 0, 0], np.float32)]
+    ids = rng.permutation(len(given)).tolist()
+    df = spark.createDataFrame([(i, None if x is None else [float(v) for v in x]) for i, x in zip(ids, given)], "vec_id long, embedding array<float>")
+    xs = {i: None if x is None or not np.isfinite(x).all() or not x.any() else x.astype(float).tolist() for i, x in zip(ids, given)}
+
+    def cosine(a, b):
+        if a is None or b is None:
+            return -math.inf
+        dot = na = nb = 0.0
+        for p, q in zip(a, b):
+            dot, na, nb = dot + p * q, na + p * p, nb + q * q
+        return min(1.0, max(-1.0, dot / math.sqrt(na * nb)))
+
+    want = {(a, b) for a in ids for b in sorted((b for b in ids if b != a), key=lambda b: (-cosine(xs[a], xs[b]), b))[:2]}
+    for size in (7, 1000):
+        monkeypatch.setattr(graphs, "BLOCK", size)
+        assert {tuple(r) for r in graphs.knn_edges(df).collect()} == want
+    assert not graphs.knn_edges(df.limit(0)).collect() and not graphs.knn_edges(df.limit(1)).collect()
