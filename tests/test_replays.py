@@ -277,3 +277,12 @@ def test_nearest_by_tiles(spark, monkeypatch):
         monkeypatch.setattr(graphs, "BLOCK", size)
         assert {tuple(r) for r in graphs.knn_edges(df).collect()} == want
     assert not graphs.knn_edges(df.limit(0)).collect() and not graphs.knn_edges(df.limit(1)).collect()
+
+
+def test_scores_that_rounding_parts_are_no_witness(spark):
+    from linkrisk.operators import hijack
+
+    sums = 0.1 + 0.2, 0.3  # equal but for rounding
+    rows = [(0, "a", "b", -1.0, 0.4, 0.5, sums[0], sums[1]), (0, "a", "c", -1.0, sums[1], sums[0], 0.5, 0.4), (0, "a", "d", -1.0, 0.4, 0.5, 0.5, 0.4), (0, "a", "e", -1.0, 0.0, 0.5, 0.1, 0.0)]
+    df = spark.createDataFrame(rows, "snap int, src string, dst string, rt_dst double, white_dst double, white_src double, spam_dst double, spam_src double")
+    assert {r["witness"] for r in hijack.witness_edges(df).collect()} == {"d", "e"}
