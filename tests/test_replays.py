@@ -255,6 +255,28 @@ def test_models_side_by_side_equal_single_ones(algo):
         assert n[k] == updates and w[k, mask] == pytest.approx(want, abs=1e-12) and not w[k, ~mask].any()
 
 
+def test_fits_in_the_jvm(spark, monkeypatch):
+    """Every fold has its own task, where the rows come in any order; the steps are those of numpy, in numpy's shuffles."""
+    rng = np.random.default_rng(10)
+    x = (rng.random((400, 17)) * (rng.random((400, 1)) > 0.05)).round(3)
+    y = np.where(x[:, :3] @ [1, -1, 0.5] + rng.normal(size=400) * 0.2 > 0.2, 1, -1)
+    rows = [(f"{i:03d}", i % 5, int(y[i]), x[i].tolist()) for i in rng.permutation(400).tolist()]
+    df = spark.createDataFrame(rows, "ord string, fold int, y int, x array<double>")
+    configs = [learn.LearnerConfig(feat.mask_name(d), "PA1", 0.01, 6, d) for d in feat.ABLATIONS]
+    configs += [learn.LearnerConfig(f"{a}{b}", a, 0.5, 4, ("PR",), b, 3) for a in ("PA", "PA1", "PA2") for b in (False, True)]
+    found = learn.fit_folds(df, configs, 5)
+    assert found.select("fold", F.spark_partition_id().alias("task")).distinct().groupBy("task").count().where("count = 1").count() == 5
+    got = {(r["config"], r["fold"]): r for r in found.collect()}
+    monkeypatch.setattr(learn.jvm, "available", lambda spark: False)
+    want = {(r["config"], r["fold"]): r for r in learn.fit_folds(df, configs, 5).collect()}
+    assert set(got) == set(want) and len(got) == 5 * len(configs)
+    for k, r in want.items():
+        assert got[k]["w"] == pytest.approx(r["w"], abs=1e-10) and got[k]["n_samples"] == r["n_samples"] == 320
+    f = np.array([int(r[1]) for r in sorted(rows)])
+    alone, updates = learn.pa_epochs(x[f != 2], y[f != 2].astype(float), "PA1", 0.01, 6)
+    assert got["All", 2]["w"] == pytest.approx(alone, abs=1e-10) and got["All", 2]["n_updates"] == updates
+
+
 def test_nearest_by_tiles(spark, monkeypatch):
     """Copies, near copies, null, zero and broken vectors, over several blocks, against a plain reading."""
     rng = np.random.default_rng(9)
