@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from linkrisk.operators import features as feat
 from linkrisk.operators import graphs, labels, learn, metrics, rank, scc, seeds, trust
+from linkrisk.plans import surrounding, workloads, workspace  # noqa: F401  surrounding adds its queries
 
 
 def reachable(links):
@@ -243,6 +244,40 @@ def test_rounds_by_number_stop_alike(spark):
     assert not rank.propagate(e.limit(0), nodes.limit(0), {"a": "a"}, rank.RankConfig(numbered_links=1000)).collect()
 
 
+def test_snapshots_go_through_the_rounds_side_by_side(spark, monkeypatch):
+    """By number each snapshot has a task, and all stop together, as in one task; a snapshot alone would stop earlier."""
+    rng = np.random.default_rng(11)
+    links = [(s, f"n{a}", f"n{b}") for s, n in ((0, 300), (2, 90)) for a, b in {(int(a), int(b)) for a, b in rng.integers(0, 30, (n, 2)) if a != b}]
+    e = spark.createDataFrame(links, "snap int, src string, dst string")
+    nodes = spark.createDataFrame([(s, f"n{i}", 1 / 30, 0.1 * (i % 3 == 0)) for s in (0, 2) for i in range(30)], "snap int, node string, a double, b double")
+    for norm in ("l1", "max"):
+        config = rank.RankConfig(iters=200, tol=1e-4, norm=norm, check_every=8, numbered_links=1000)
+        tasks, cut = [], rank.cut
+        with monkeypatch.context() as m:
+            m.setattr(rank, "cut", lambda df, label: (label == "numbered-scores" and tasks.append(df.rdd.getNumPartitions()), cut(df, label))[1])
+            apart = rank.propagate(e, nodes, {"a": "a", "b": "b"}, config).collect()
+            m.setattr(rank, "_at_once", lambda spark, n: False)
+            alone = rank.propagate(e, nodes, {"a": "a", "b": "b"}, config).collect()
+            dense = rank.propagate(e.where("snap = 0"), nodes.where("snap = 0"), {"a": "a", "b": "b"}, config).collect()
+        assert tasks == [2, 1, 1]
+        got, want, other = ({(r["snap"], r["node"]): (r["a"], r["b"]) for r in rows} for rows in (apart, alone, dense))
+        assert got.keys() == want.keys() and len(got) == 60 and max(abs(x - y) for k in got for x, y in zip(got[k], want[k])) < 1e-14
+        assert max(abs(x - y) for k in other for x, y in zip(other[k], want[k])) > 1e-12
+
+
+def test_auc_of_spam_out_needs_no_features(spark, small):
+    """The count of spam-like targets is that of the growth already; the features of all snapshots are not made for it."""
+    workspace.forget()
+    got = workloads.QUERIES["auc_spam_out_trade"](spark, small).collect()
+    steps = {k[-1] for k in workspace._KEPT}
+    assert "growth-0" in steps and not steps & {"enriched", "features-11"}
+    w = workspace.Workspace(spark, small, "trade")
+    rows = w.features().where("snap = 0").join(w.labelled(0).select("node", "y"), "node").toPandas()
+    pos, neg = (rows["o_s_n"][rows["y"] == y].to_numpy() for y in (1, -1))
+    want = np.mean((pos[:, None] > neg) + 0.5 * (pos[:, None] == neg))
+    assert len(got) == 1 and got[0]["snap"] == 0 and got[0]["auc"] == pytest.approx(want, abs=1e-6)
+
+
 @pytest.mark.parametrize("algo", ["PA", "PA1", "PA2"])
 def test_models_side_by_side_equal_single_ones(algo):
     rng = np.random.default_rng(8)
