@@ -140,3 +140,17 @@ def test_layout_does_not_change_results(spark, small):
     assert m[0] == m[1]
     who = {kind: {r["node"] for r in labels.population(w.edges(), w.spam_counts(), 0, kind).collect()} for kind in labels.POPULATIONS}
     assert who["both_snapshots"] <= who["all"] and who["has_outlinks"] <= who["all"] and who["has_spam_out"] <= who["all"] and who["both_snapshots"]
+
+
+def test_shuffle_files_go_with_a_cut(spark):
+    """A cut leaves no shuffle behind, neither of sums nor of joins, whether it ends well or not; other queries keep theirs."""
+    from linkrisk.plans import lineage
+
+    blocks = lambda: spark.sparkContext._jsc.sc().env().mapOutputTracker().shuffleStatuses().size()
+    before, set_before = blocks(), spark.conf.get(lineage.CLEANUP)
+    a, b = (spark.range(5000).selectExpr(f"id % {n} k", "id").groupBy("k").agg(F.sum("id").alias(f"s{n}")) for n in (700, 900))
+    got = lineage.cut(a.join(b.hint("merge"), "k"), "shuffled")
+    assert blocks() <= before and got.count() == 700
+    with pytest.raises(Exception, match="no such number"):
+        lineage.cut(a.select("k", F.raise_error(F.lit("no such number")).cast("long").alias("x")), "broken")
+    assert spark.conf.get(lineage.CLEANUP) == set_before
