@@ -204,3 +204,29 @@ def test_peel_query_goes_through_all_rounds(spark, small, monkeypatch):
     monkeypatch.setattr(workloads, "_knn", lambda *_: links)
     got = workloads.QUERIES["scc_peel_knn"](spark, small).collect()
     assert [(r["round"], r["size"], r["n"]) for r in got] == [(6, 5, 1)]
+
+
+def test_nearest_vectors_by_short_products():
+    """Products of single precision leave a few vectors to compare in full; crowds of near copies are told apart all the same."""
+    rng = np.random.default_rng(12)
+    x = rng.normal(size=(900, 16))
+    x[300:600] = x[0] + 1e-7 * rng.normal(size=(300, 16))  # closer to each other than single precision tells
+    x[600:700] = x[1] * (1 + 1e-3 * np.arange(100))[:, None] + 1e-5 * rng.normal(size=(100, 16))
+    ids = rng.permutation(900).astype(np.int64)
+    kinds = []
+
+    class Seen(np.ndarray):
+        def __matmul__(self, other):
+            kinds.append((self.dtype.name, len(self)))
+            return np.asarray(self) @ np.asarray(other)
+
+    src, dst, cosine = graphs.nearest_of_tile(ids, x.view(Seen), ids, x, 2)
+    n = np.sqrt((x * x).sum(axis=1))
+    near = (x @ x.T) / np.outer(n, n)
+    np.fill_diagonal(near, -np.inf)
+    best = -np.sort(-near, axis=1)[:, :2]
+    place = np.argsort(ids)
+    for s in range(900):
+        mine = np.flatnonzero(np.asarray(src) == ids[s])
+        assert len(mine) == 2 and near[s, place[np.asarray(dst)[mine]]] == pytest.approx(best[s], abs=1e-14)
+    assert sum(n for kind, n in kinds if kind == "float32") == 900 and 0 < sum(n for kind, n in kinds if kind == "float64") < 450
