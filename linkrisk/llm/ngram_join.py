@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import cut, free_name, text_of
+from linkrisk.llm.common import cut, free_name, map_bounded, text_of
 from linkrisk.llm.components import connected_components
 from linkrisk.llm.tokenizer import texts
 
@@ -163,7 +163,7 @@ def document_sets(docs: DataFrame, n: int) -> DataFrame:
                 ids.append(set_id(h))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(size, pa.int64()), pa.array(ids, pa.binary()), pa.array(map(short_key, ids), pa.int64())], ["doc_id", "n_shingles", "set_id", "key"])
 
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(run, "doc_id long, n_shingles long, set_id binary, key long")
+    return map_bounded(docs.select(F.col("doc_id").cast("long"), text_of().alias("text")), run, "doc_id long, n_shingles long, set_id binary, key long")
 
 
 def _stars(keys: np.ndarray, sets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -239,9 +239,9 @@ def ties(docs: DataFrame, n: int, t: Threshold, buckets: int) -> DataFrame:
                     held.append(entries)
         yield from out()
 
-    dealt = docs.select(text_of().alias("text")).mapInArrow(deal, "bucket int, a long, b long, entries binary")
+    dealt = map_bounded(docs.select(text_of().alias("text")), deal, "bucket int, a long, b long, entries binary")
     spread = F.when(F.col("bucket") < 0, F.pmod(F.xxhash64("a", "b"), F.lit(buckets))).otherwise(0)
-    return dealt.repartition("bucket", spread).sortWithinPartitions("bucket").mapInArrow(meet, "a long, b long").groupBy("a", "b").agg(F.count("*").alias("n"))
+    return map_bounded(dealt.repartition("bucket", spread).sortWithinPartitions("bucket"), meet, "a long, b long").groupBy("a", "b").agg(F.count("*").alias("n"))
 
 
 def _parts(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -325,7 +325,7 @@ def _decide(rows: DataFrame, t: Threshold) -> DataFrame:
             yield out()
 
     rows = rows.select("place", "tile", "label", "fixed", "hashes")
-    return rows.repartition("place", "tile").sortWithinPartitions("place", "tile").mapInArrow(run, "a binary, b binary").distinct()
+    return map_bounded(rows.repartition("place", "tile").sortWithinPartitions("place", "tile"), run, "a binary, b binary").distinct()
 
 
 def _joined(labels: DataFrame, links: DataFrame) -> DataFrame:
@@ -355,7 +355,7 @@ def candidate_sets(docs: DataFrame, sets: DataFrame, tied: DataFrame, n: int) ->
             at = pa.array(keep, pa.int64())
             yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(sizes, pa.int64()), lists], ["set_id", "key", "n", "hashes"])
 
-    found = cut(some.mapInArrow(run, "set_id binary, key long, n long, hashes array<long>"), "candidate-sets")
+    found = cut(map_bounded(some, run, "set_id binary, key long, n long, hashes array<long>"), "candidate-sets")
     if found.count() > picked.count():  # rows that repeat a doc_id and its text
         found = cut(found.dropDuplicates(["set_id"]), "candidate-sets")
     return found

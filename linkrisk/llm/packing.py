@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import cut, text_of
+from linkrisk.llm.common import cut, map_bounded, text_of
 from linkrisk.llm.tokenizer import DEFAULT_TOKENIZER, text_encoder
 
 #: A length above 1/8 of a sequence is large. Group counts to try (of fewer pieces each is a group): the plan with the fewest
@@ -230,7 +230,8 @@ def token_pieces(docs: DataFrame, capacity: int, tokenizer: str = DEFAULT_TOKENI
             out = [b.column(0).take(pa.array(rows, pa.int64())), pa.array(piece, pa.int32()), *(pa.array(x, pa.int64()) for x in (start, length, crc))]
             yield pa.RecordBatch.from_arrays(out, ["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    rows = docs.select(F.col("doc_id").cast("long"), text_of().alias("text"))
+    return map_bounded(rows, run, "doc_id long, piece int, start long, length long, ids_crc32 long", memos=True)
 
 
 def ranked_by_length(pieces: DataFrame, n: int) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from linkrisk.llm.common import text_of
+from linkrisk.llm.common import map_bounded, text_of
 from linkrisk.llm.ngram_join import Shingler
 from linkrisk.llm.tokenizer import texts
 
@@ -191,7 +191,7 @@ def fit_quality(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PER_
             rows = [of(t).tobytes() for t in texts(b.column(2))]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(rows, pa.binary())], ["doc_id", "quality", "indicators"])
 
-    got = sorted(sample.select("doc_id", "quality", "text").mapInArrow(run, "doc_id long, quality int, indicators binary").collect(), key=lambda r: (r["doc_id"], r["quality"], bytes(r["indicators"])))
+    got = sorted(map_bounded(sample.select("doc_id", "quality", "text"), run, "doc_id long, quality int, indicators binary").collect(), key=lambda r: (r["doc_id"], r["quality"], bytes(r["indicators"])))
     total = max(1, sum(counts.values()))
     return fit([np.frombuffer(r["indicators"], np.int32) for r in got], np.array([r["quality"] for r in got]), (counts.get(0, 0) / total, counts.get(1, 0) / total))
 
@@ -223,4 +223,4 @@ def accepted(docs: DataFrame, model: Model | None, accept: float = ACCEPT) -> Da
         for b in batches:
             yield b.filter(pa.array([small.score(of(t or "")) >= accept for t in texts(b.column(at))], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_bounded(docs, run, docs.schema)
